@@ -123,7 +123,7 @@ def canonical_turns(df: DataFrame, id_col: str = "conv_id", layout: Layout | Non
     if layout.turns == "list":
         role, text = layout.fields
         kept = F.filter(F.coalesce(F.col(layout.list_field), F.array().cast(df.schema[layout.list_field].dataType)), lambda m: m.isNotNull())
-        turns = F.transform(kept, lambda m, i: _turn(i, _role(m[role], True), m[text]))
+        turns = F.transform(kept, _list_turn(role, text))
         return df.select(F.col(id_col), turns.alias("turns"))
 
     def joined(field) -> Column:
@@ -157,6 +157,10 @@ def _json_paths(layout: Layout) -> str:
     return "\n".join(sorted(f"{f.name}[{inner(f)}]" for f in layout.schema.fields))
 
 
+def _list_turn(role: str, text: str):
+    return lambda m, i: _turn(i, _role(m[role], True), m[text])
+
+
 def turns_from_json(df: DataFrame, id_col: str, json_col: str, layouts: tuple[Layout, ...] = LAYOUTS) -> DataFrame:
     """Canonical turns of records whose layouts differ from row to row.
 
@@ -171,7 +175,7 @@ def turns_from_json(df: DataFrame, id_col: str, json_col: str, layouts: tuple[La
         record = F.from_json("__json", layout.schema)
         if layout.turns == "list":
             role, text = layout.fields
-            own = F.transform(record[layout.list_field], lambda m, i, role=role, text=text: _turn(i, _role(m[role], True), m[text]))
+            own = F.transform(record[layout.list_field], _list_turn(role, text))
         else:
             own = F.array(
                 *[

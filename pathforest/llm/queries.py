@@ -78,6 +78,29 @@ def op4_shard_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return placed.select("doc_id", "size", "text_crc32", "law", "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every secret that the forest accepts, by document; digests instead of the secrets."""
+    from pathforest.llm import secret_scan
+
+    found = secret_scan.find_secrets(_table(spark, sf_dir, "documents"))
+    return found.select(
+        "doc_id",
+        F.sha2("secret", 256).alias("secret_sha256"),
+        F.col("start").cast("long").alias("start"),
+        F.col("length").cast("long").alias("length"),
+        "probability",
+        F.col("occurrences").cast("long").alias("occurrences"),
+    )
+
+
+def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's license notices."""
+    from pathforest.llm import license_scan
+
+    found = license_scan.scan_licenses(_table(spark, sf_dir, "documents"))
+    return found.select("doc_id", "template_id", "license", "containment", "first_word", "windows")
+
+
 def op9_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document encoded and decoded by the multilingual ranks."""
     from pathforest import _tokenizer_assets
@@ -91,7 +114,9 @@ QUERIES = {
     "op1_chat_format": op1_chat_format,
     "op2_packing": op2_packing,
     "op4_shard_bytes": op4_shard_bytes,
+    "op5_secret_scan": op5_secret_scan,
     "op9_bpe_codec": op9_bpe_codec,
+    "op10_license_scan": op10_license_scan,
 }
 
 ORACLE_SQL = {
