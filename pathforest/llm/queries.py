@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pathforest.llm import chat
@@ -101,6 +101,36 @@ def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "template_id", "license", "containment", "first_word", "windows")
 
 
+#: Folds by checksum of the id; labels of fold 0 are never learnt.
+FOLDS, THRESHOLD = 5, 0.3
+
+
+def _fold(doc_id: str) -> Column:
+    return F.crc32(F.col(doc_id).cast("string").cast("binary")) % FOLDS
+
+
+def learn_quality(spark: SparkSession, sf_dir: str):
+    """The quality field of the labelled documents outside fold 0."""
+    from pathforest.llm import line_quality
+
+    labels = _table(spark, sf_dir, "labels").where(_fold("doc_id") != 0)
+    return line_quality.learn(_table(spark, sf_dir, "documents"), labels)
+
+
+def op7_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's quality by the line field."""
+    from pathforest.llm import line_quality
+
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    scored = line_quality.score_documents(docs, learn_quality(spark, sf_dir))
+    return scored.select(
+        "doc_id",
+        (_fold("doc_id") == 0).alias("held_out"),
+        "score",
+        (F.col("score") >= THRESHOLD).cast("int").alias("predicted"),
+    )
+
+
 def op9_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document encoded and decoded by the multilingual ranks."""
     from pathforest import _tokenizer_assets
@@ -115,6 +145,7 @@ QUERIES = {
     "op2_packing": op2_packing,
     "op4_shard_bytes": op4_shard_bytes,
     "op5_secret_scan": op5_secret_scan,
+    "op7_line_quality": op7_line_quality,
     "op9_bpe_codec": op9_bpe_codec,
     "op10_license_scan": op10_license_scan,
 }
