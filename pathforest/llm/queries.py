@@ -70,6 +70,36 @@ def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), _vocabulary("word_bpe_49k.json"), window=2048, end_id=1, keep_ids=False)
 
 
+def op3_vector_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every vector's links of cosine 0.95 and more, its group and whether it is kept."""
+    from pathforest.llm import vector_dedup
+
+    return vector_dedup.near_duplicates(_table(spark, sf_dir, "embeddings"), 0.95)
+
+
+OP3_SQL = """
+WITH RECURSIVE v AS (
+  SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
+), u AS (
+  SELECT vec_id, e, sqrt(list_dot_product(e, e)) AS n FROM v
+  WHERE e IS NOT NULL AND len(list_filter(e, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND list_dot_product(e, e) > 0
+), links AS (
+  SELECT a.vec_id AS a, b.vec_id AS b FROM u a JOIN u b ON a.vec_id <> b.vec_id
+  WHERE list_dot_product(a.e, b.e) / (a.n * b.n) >= 0.95
+), reach AS (
+  SELECT a AS s, b AS t FROM links
+  UNION SELECT reach.s, links.b FROM reach JOIN links ON links.a = reach.t
+), least AS (
+  SELECT s, min(t) AS t FROM reach GROUP BY s
+), degree AS (
+  SELECT a, count(*) AS n FROM links GROUP BY a
+)
+SELECT v.vec_id, coalesce(d.n, 0) AS n_links, least(v.vec_id, coalesce(l.t, v.vec_id)) AS component_id,
+  v.vec_id = least(v.vec_id, coalesce(l.t, v.vec_id)) AS kept
+FROM v LEFT JOIN least l ON l.s = v.vec_id LEFT JOIN degree d ON d.a = v.vec_id
+"""
+
+
 def op4_shard_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document in one of 40 shards of nearly equal bytes."""
     from pathforest.llm import sharding
@@ -131,6 +161,13 @@ def op7_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op8_onebit_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 20 nearest of every twentieth vector by inner product."""
+    from pathforest.llm import onebit_search
+
+    return onebit_search.search(_table(spark, sf_dir, "embeddings"), F.col("id") % 20 == 0, k=20)
+
+
 def op9_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document encoded and decoded by the multilingual ranks."""
     from pathforest import _tokenizer_assets
@@ -143,13 +180,16 @@ def op9_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_chat_format": op1_chat_format,
     "op2_packing": op2_packing,
+    "op3_vector_dedup": op3_vector_dedup,
     "op4_shard_bytes": op4_shard_bytes,
     "op5_secret_scan": op5_secret_scan,
     "op7_line_quality": op7_line_quality,
+    "op8_onebit_search": op8_onebit_search,
     "op9_bpe_codec": op9_bpe_codec,
     "op10_license_scan": op10_license_scan,
 }
 
 ORACLE_SQL = {
     "op1_chat_format": OP1_SQL,
+    "op3_vector_dedup": OP3_SQL,
 }
