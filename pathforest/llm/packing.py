@@ -21,19 +21,25 @@ from pyspark.sql import functions as F
 
 from pathforest.llm.scratch import materialise
 
-#: Words that a worker remembers at most.
-CACHE_ENTRIES = 400_000
+#: Words that a worker remembers at most; longer words are forgotten after their batch.
+CACHE_ENTRIES = 800_000
 CACHE_LENGTH = 48
-#: Words that one call of the tokenizer gets at most.
-CALL_WORDS = 20_000
+#: Words that are encoded as one text, and such texts that one call of the tokenizer gets at most.
+JOINED_WORDS, CALL_TEXTS = 64, 256
+#: Marks that end words; a letter or digit before them always ends a token.
+TAIL = ".,!?;:#$%&*|"
+#: The first of these that is one id stands between words; words that hold it are encoded alone.
+FENCES = "\u00b6\u00a7\u2020\u2021\u00a4\u00ac\u2605\u25cf\u2192\u00ae\u00a9"
+#: White space for Python but not for the tokenizer.
+NOT_BLANK = ("\x1c", "\x1d", "\x1e", "\x1f")
 
 
 class WordEncoder:
-    """Ids of texts by a tokenizer that drops white space, word by word.
+    """Ids of texts by a tokenizer that drops white space and folds case, word by word.
 
-    Blank, tab, line feed and carriage return separate words for such a tokenizer, so
-    a text's ids are those of its words in turn; each word is encoded once while it is
-    remembered. The tokenizer itself encodes every word.
+    White space separates tokens for such a tokenizer, so a text's ids are those of its
+    words in turn. A word is a core and marks at its end; both are encoded once while they
+    are remembered. The tokenizer itself encodes every core and mark.
     """
 
     def __init__(self, path: str):
@@ -42,27 +48,62 @@ class WordEncoder:
 
         self._tokenizer = Tokenizer.from_file(path)
         self._tokenizer.encode_special_tokens = True
+        single = [(c, self._ids(c)) for c in FENCES]
+        self._fence, self._fence_id = next(((c, int(ids[0])) for c, ids in single if len(ids) == 1), (None, -1))
         self._known: dict[str, bytes] = {}
 
-    def _encode(self, words: list[str]) -> list[bytes]:
-        out = []
-        for at in range(0, len(words), CALL_WORDS):
-            found = self._tokenizer.encode_batch_fast(words[at : at + CALL_WORDS], add_special_tokens=False)
-            out += [np.array(x.ids, dtype="<u4").tobytes() for x in found]
-        return out
+    def _ids(self, text: str) -> np.ndarray:
+        return np.array(self._tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4")
+
+    def _encode(self, words: list[str]) -> None:
+        """Remember the ids of ``words``, many in one call."""
+        known, fence = self._known, self._fence
+        joinable = [w for w in words if fence and fence not in w]
+        groups = [joinable[i : i + JOINED_WORDS] for i in range(0, len(joinable), JOINED_WORDS)]
+        for at in range(0, len(groups), CALL_TEXTS):
+            call = groups[at : at + CALL_TEXTS]
+            texts = [f" {fence} ".join(g) + f" {fence}" for g in call]
+            for group, found in zip(call, self._tokenizer.encode_batch_fast(texts, add_special_tokens=False), strict=True):
+                ids = np.array(found.ids, dtype="<u4")
+                ends = np.flatnonzero(ids == self._fence_id)
+                if len(ends) == len(group):  # else a word has the fence's id otherwise
+                    raw, begin = ids.tobytes(), 0
+                    for w, end in zip(group, (ends * 4).tolist(), strict=True):
+                        known[w] = raw[begin:end]
+                        begin = end + 4
+        known.update((w, self._ids(w).tobytes()) for w in words if w not in known)
+
+    def _learn(self, words: set[str]) -> None:
+        known, parts, split = self._known, set(), []
+        for w in words:
+            core = w.rstrip(TAIL)
+            tail = w[len(core) :]
+            # such letters stay one letter when normalised, so no mark of theirs joins the tail
+            if tail and not (core[-1:].isalpha() and core[-1] < "\u0250" and core[-1] != "\u0130"):
+                core, tail = w, ""
+            if core.isascii():
+                core = core.lower()
+            split.append((w, core, tail))
+            parts.add(core)
+            parts.add(tail)
+        self._encode([p for p in parts if p not in known])
+        for w, core, tail in split:
+            known[w] = known[core] + known[tail]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
-        split = [t.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ") for t in texts]
-        known = self._known
-        fresh = list({w for words in split for w in words if w not in known})
-        if len(known) + len(fresh) > CACHE_ENTRIES and known:
-            known.clear()
-            fresh = list({w for words in split for w in words})
-        ids = dict(zip(fresh, self._encode(fresh), strict=True))
-        at = known if not known or len(ids) < CACHE_ENTRIES else {}
-        at.update((w, x) for w, x in ids.items() if len(w) <= CACHE_LENGTH)
-        return [b"".join([at[w] if w in at else ids.get(w) or known[w] for w in words]) for words in split]
+        split = [t.split(" ") if any(c in t for c in NOT_BLANK) else t.split() for t in texts]
+        every = set().union(*split)
+        fresh = every - self._known.keys()
+        if len(self._known) + len(fresh) > CACHE_ENTRIES:
+            self._known.clear()
+            fresh = every
+        self._learn(fresh)
+        out = [b"".join(map(self._known.__getitem__, words)) for words in split]
+        for w in [w for w in fresh if len(w) > CACHE_LENGTH]:
+            for part in (w, w.rstrip(TAIL), w.rstrip(TAIL).lower()):
+                self._known.pop(part, None)
+        return out
 
 
 @lru_cache(maxsize=2)

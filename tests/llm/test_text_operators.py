@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from pathforest.llm import bpe_codec, chat, packing, queries, sharding
 
-AWKWARD = [None, "", " ", "a", "Tab\tand\x0bform\x0c\x1c\x1d feed\r\n", "É́ı̇ΑΣ Σ'S don't 123 4567", "<|endoftext|> <turn></turn>\n", "x" * 5000, "▁ ▁▁ ▁a", "日本語 текст 🙂🙂", "a", " 　 q"]
+AWKWARD = [None, "", " ", "a", "Tab\tand\x0bform\x0c\x1c\x1d feed\r\n", "É́ı̇ΑΣ Σ'S don't 123 4567", "<|endoftext|> <turn></turn>\n", "x" * 5000, "▁ ▁▁ ▁a", "日本語 текст 🙂🙂", "a", " 　 q", "x\x85y\xa0z\u2028w\u200bv\x1dq", "¶ a¶ ¶b § <|endoftext|>,, Abc'S. 12. d' ..", "ǅ. ß! İ, ﬁ; e\u0301. \u0301, K. † ★x"]
 
 
 def frame(spark, texts, **extra):
