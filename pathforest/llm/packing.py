@@ -77,22 +77,31 @@ class WordEncoder:
         known, parts, split = self._known, set(), []
         for w in words:
             core = w.rstrip(TAIL)
-            tail = w[len(core) :]
             # such letters stay one letter when normalised, so no mark of theirs joins the tail
-            if tail and not (core[-1:].isalpha() and core[-1] < "\u0250" and core[-1] != "\u0130"):
-                core, tail = w, ""
-            if core.isascii():
-                core = core.lower()
-            split.append((w, core, tail))
-            parts.add(core)
-            parts.add(tail)
-        self._encode([p for p in parts if p not in known])
+            if len(core) < len(w) and core and core[-1] < "\u0250" and core[-1].isalpha() and core[-1] != "\u0130":
+                tail = w[len(core) :]
+                split.append((w, core, tail))
+                parts.add(core)
+                parts.add(tail)
+            else:
+                parts.add(w)
+        self._encode(list(parts - known.keys()))
         for w, core, tail in split:
             known[w] = known[core] + known[tail]
 
+    @staticmethod
+    def _words(text: str) -> list[str]:
+        if any(c in text for c in NOT_BLANK):
+            return text.split(" ")
+        try:  # in Latin-1 the tokenizer's case folding is that of str.lower
+            text.encode("latin-1")
+        except UnicodeEncodeError:
+            return text.split()
+        return text.lower().split()
+
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
-        split = [t.split(" ") if any(c in t for c in NOT_BLANK) else t.split() for t in texts]
+        split = [self._words(t) for t in texts]
         every = set().union(*split)
         fresh = every - self._known.keys()
         if len(self._known) + len(fresh) > CACHE_ENTRIES:
@@ -101,7 +110,7 @@ class WordEncoder:
         self._learn(fresh)
         out = [b"".join(map(self._known.__getitem__, words)) for words in split]
         for w in [w for w in fresh if len(w) > CACHE_LENGTH]:
-            for part in (w, w.rstrip(TAIL), w.rstrip(TAIL).lower()):
+            for part in (w, w.rstrip(TAIL)):
                 self._known.pop(part, None)
         return out
 
