@@ -77,6 +77,28 @@ def op3_vector_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vector_dedup.near_duplicates(_table(spark, sf_dir, "embeddings"), 0.95)
 
 
+OP6_SQL = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+    '[\x20\x09-\x0D]+'), lambda x: x <> '') AS ws FROM documents
+), s AS (
+  SELECT doc_id, list_distinct(CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 5 THEN [array_to_string(ws, ' ')]
+    ELSE list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i+4], ' ')) END) AS sh FROM w
+), post AS (
+  SELECT doc_id, len(sh) AS n, unnest(sh) AS x FROM s
+), pairs AS (
+  SELECT p.doc_id AS a, q.doc_id AS b, p.n AS na, q.n AS nb, count(*) AS c
+  FROM post p JOIN post q ON p.x = q.x AND p.doc_id <> q.doc_id GROUP BY ALL
+), links AS (
+  SELECT a, b FROM pairs WHERE 100 * c >= 75 * (na + nb - c)
+), reach AS (
+  SELECT a AS s, b AS t FROM links
+  UNION SELECT reach.s, links.b FROM reach JOIN links ON links.a = reach.t
+)
+SELECT s.doc_id, CAST(len(sh) AS BIGINT) AS n_shingles, least(s.doc_id, coalesce(min(t), s.doc_id)) AS component_id
+FROM s LEFT JOIN reach ON reach.s = s.doc_id GROUP BY s.doc_id, sh
+"""
+
 OP3_SQL = """
 WITH RECURSIVE v AS (
   SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
@@ -131,6 +153,13 @@ def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "template_id", "license", "containment", "first_word", "windows")
 
 
+def op6_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's component of five-word shingle sets with a Jaccard of 0.75 and more."""
+    from pathforest.llm import shingle_join
+
+    return shingle_join.shingle_components(_table(spark, sf_dir, "documents"))
+
+
 #: Folds by checksum of the id; labels of fold 0 are never learnt.
 FOLDS, THRESHOLD = 5, 0.3
 
@@ -183,6 +212,7 @@ QUERIES = {
     "op3_vector_dedup": op3_vector_dedup,
     "op4_shard_bytes": op4_shard_bytes,
     "op5_secret_scan": op5_secret_scan,
+    "op6_shingle_join": op6_shingle_join,
     "op7_line_quality": op7_line_quality,
     "op8_onebit_search": op8_onebit_search,
     "op9_bpe_codec": op9_bpe_codec,
@@ -192,4 +222,5 @@ QUERIES = {
 ORACLE_SQL = {
     "op1_chat_format": OP1_SQL,
     "op3_vector_dedup": OP3_SQL,
+    "op6_shingle_join": OP6_SQL,
 }
