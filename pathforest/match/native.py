@@ -35,20 +35,17 @@ def match_naive(nodes: DataFrame, query: PathQuery) -> DataFrame:
     return out.select(F.lit(query.query_id).alias("query_id"), "doc_id", "nodes")
 
 
-def with_ancestors(nodes: DataFrame, max_depth: int | None = None) -> DataFrame:
+def with_ancestors(nodes: DataFrame) -> DataFrame:
     """Each node with ``path``: its ancestors from the root and itself, as label, kind and position.
 
-    Built by joining parents level by level; the number of rounds is the depth, never the size.
+    A document's nodes are gathered once, in start order; a node's path is those that contain it.
+    One shuffle by document, whatever the depth; a document's nodes fit a row, as its body did.
     """
-    depth = max_depth or (nodes.agg(F.max("d")).first()[0] or 0)
-    item = F.struct("label", "kind", F.col("l").cast("long").alias("l"), F.col("r").cast("long").alias("r"), F.col("d").cast("int").alias("d"))
-    level = nodes.where("d = 1").withColumn("path", F.array(item))
-    out = level
-    for d in range(2, depth + 1):
-        above = level.select("doc_id", F.col("l").alias("parent_l"), F.col("path").alias("__path"))
-        level = nodes.where(F.col("d") == d).join(above, ["doc_id", "parent_l"]).withColumn("path", F.concat("__path", F.array(item))).select(*nodes.columns, "path")
-        out = out.unionByName(level.select(*out.columns))
-    return out
+    item = F.struct(F.col("l").cast("long").alias("l"), F.col("r").cast("long").alias("r"), F.col("d").cast("int").alias("d"), "label", "kind")
+    docs = nodes.groupBy("doc_id").agg(F.sort_array(F.collect_list(item)).alias("__all"))
+    each = docs.select("doc_id", "__all", F.explode("__all").alias("n"))
+    path = F.filter("__all", lambda x: (x["l"] <= F.col("n.l")) & (x["r"] >= F.col("n.r")))
+    return each.select("doc_id", "n.l", "n.r", "n.d", "n.label", "n.kind", path.alias("path"))
 
 
 def fold_path(path: Column, query: PathQuery) -> Column:
