@@ -121,8 +121,11 @@ def has_ancestor(nodes: DataFrame, is_member: Column, as_col: str = "has_ancesto
 
 
 def has_descendant(nodes: DataFrame, is_member: Column, as_col: str = "has_descendant") -> DataFrame:
-    """Mark nodes that contain a member: the next member starts before they end."""
-    w = Window.partitionBy("doc_id").orderBy("l").rangeBetween(1, Window.unboundedFollowing)
+    """Mark nodes that contain a member: the next member starts before they end.
+
+    The order is turned round, so the frame grows from its start and each row costs the same.
+    """
+    w = Window.partitionBy("doc_id").orderBy(F.desc("l")).rangeBetween(Window.unboundedPreceding, -1)
     return nodes.withColumn(as_col, F.coalesce(F.min(F.when(is_member, F.col("l"))).over(w) < F.col("r"), F.lit(False)))
 
 

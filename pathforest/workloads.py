@@ -261,7 +261,7 @@ def top_docs_pages(spark, sf_dir):
 
 def label_pivot_pages(spark, sf_dir):
     nodes = _page_nodes(spark, sf_dir)
-    return nodes.groupBy("doc_id").pivot("label", ["p", "b", "a", "li"]).agg(F.count("*")).select("doc_id", *[F.coalesce(c, F.lit(0)).alias(f"n_{c}") for c in ("p", "b", "a", "li")])
+    return nodes.groupBy("doc_id").pivot("label", ["p", "b", "a", "li"]).agg(F.count(F.lit(1))).select("doc_id", *[F.coalesce(c, F.lit(0)).alias(f"n_{c}") for c in ("p", "b", "a", "li")])
 
 
 def work_counters_pages(spark, sf_dir):
