@@ -280,7 +280,8 @@ def score_documents(docs: DataFrame, field: Field, text_col: str = "text", score
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             scores = [field.score(*line_features(b)) for b in _blocks([t or "" for t in batch.column(at).to_pylist()])]
-            values = np.concatenate(scores) if scores else np.zeros(0)
+            # rounded, as the last digits depend on the texts that share a matrix product
+            values = np.round(np.concatenate(scores), 9) if scores else np.zeros(0)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(values, pa.float64())], names=[*names, score_col])
 
     return kept.mapInArrow(run, schema)
