@@ -20,6 +20,7 @@ from pathforest.index.events import tag_events
 from pathforest.index.positions import BATCH, number_events
 from pathforest.match import automaton, focused, per_query
 from pathforest.match.stacks import Sink, Work
+from pathforest.operators.fragments import SIZE, fragments
 from pathforest.query.paths import PathQuery
 from pathforest.query.prefix import PrefixTree, build_prefix_tree
 
@@ -141,11 +142,14 @@ def match_index(
     output: str = "matches",
     share: bool = True,
     limit: int | None = None,
+    fragment: int = SIZE,
 ) -> DataFrame:
     """Answers over positioned nodes or an opened tag index (``doc_id, l, r, d, label, kind``).
 
-    Only rows of the queries' tags are shuffled, to bring a document's streams together. The
-    automaton method rebuilds tag order from the positions and so needs all nodes.
+    Only rows of the queries' tags are shuffled, to bring a fragment's streams together: a
+    document of more than ``fragment`` numbers is matched in as many tasks, each of which also
+    gets the ancestors of its cut and emits the matches that end in it. The automaton needs
+    all nodes. ``limit`` holds for a fragment.
     """
     queries = list(queries)
     tree = build_prefix_tree(queries)
@@ -155,22 +159,38 @@ def match_index(
         rows = rows.where(of_tags(tree))
 
     def run(table: pa.Table) -> pa.Table:
-        own, kernel = _kernel(method, queries, share, limit)
-        table = table.sort_by("l")
+        low = table["frag"][0].as_py() * fragment
+        own = build_prefix_tree(queries, share=share and method != "per_query")
         columns = {c: table[c].to_pylist() for c in ("l", "r", "d", "label", "kind")}
-        events = None
-        streams: focused.Streams = {}
         if method == "automaton":
-            events = events_of_nodes(zip(columns["l"], columns["r"], columns["label"], columns["kind"], strict=True))
+            placed = zip(columns["l"], columns["r"], columns["label"], columns["kind"], strict=True)
+            sink = automaton.run_nodes(automaton.compile_automaton(own), placed, mode, Work(), limit, low)
         else:
-            for l, r, d, label, kind in zip(*columns.values(), strict=True):  # noqa: E741
+            streams: focused.Streams = {}
+            for l, r, d, label, kind in sorted(zip(*columns.values(), strict=True)):  # noqa: E741
                 for column, v in zip(streams.setdefault((kind, label), ([], [], [])), (l, r, d), strict=True):
                     column.append(v)
+            sink = (focused if method == "focused" else per_query).run_document(own, streams, mode, Work(), limit, low)
         out = _Rows(output, method)
-        out.add(table["doc_id"][0].as_py(), kernel(events, streams, mode))
+        out.add(table["doc_id"][0].as_py(), sink)
         return pa.Table.from_batches([out.batch()])
 
-    return rows.groupBy("doc_id").applyInArrow(run, _SCHEMAS[output])
+    found = fragments(rows, fragment).groupBy("doc_id", "frag").applyInArrow(run, _SCHEMAS[output])
+    return _of_documents(found, output)
+
+
+def _of_documents(found: DataFrame, output: str) -> DataFrame:
+    """Put the fragments' rows of a document together, for outputs that hold one row a query or document."""
+    if output == "matches":
+        return found
+    if output == "counts":
+        return found.groupBy("query_id", "doc_id").agg(F.sum("n").alias("n"))
+    if output == "matched_queries":
+        return found.distinct()
+    if output == "first_match":
+        return found.groupBy("query_id", "doc_id").agg(F.min("nodes").alias("nodes"))
+    peaks = ("peak_states", "peak_depth")
+    return found.groupBy("method", "doc_id").agg(*[(F.max if c in peaks else F.sum)(c).alias(c) for c in found.columns[2:]])
 
 
 def match_streams(grouped: DataFrame, queries: Iterable[PathQuery], method: str = "focused", output: str = "matches", limit: int | None = None) -> DataFrame:
@@ -193,16 +213,6 @@ def _any(conditions: list[Column]) -> Column:
     return out
 
 
-def events_of_nodes(nodes: Iterable[tuple]) -> list:
-    """Tag events of positioned nodes ``(l, r, label, kind)`` of one document, numbered as stored."""
-    points = []
-    for l, r, label, kind in nodes:  # noqa: E741
-        points.append((l, ("V" if kind == "v" else "S", label)))
-        if kind != "v":
-            points.append((r, ("E", label)))
-    return [e for _, e in sorted(points)]
-
-
 def match_paths(source: DataFrame, queries: Iterable[PathQuery], strategy: str = "auto", output: str = "matches", doc_tags: int = 1000, **options) -> DataFrame:
     """Choose a method by :func:`pathforest.strategy.choose_strategy` and run it.
 

@@ -53,11 +53,11 @@ def close_numbers(events: list[Event]) -> list[int]:
 class Run:
     """The run-time stack of one document; fed by :meth:`open` and :meth:`close`."""
 
-    def __init__(self, automaton: Automaton, mode: str, work: Work | None = None, limit: int | None = None):
+    def __init__(self, automaton: Automaton, mode: str, work: Work | None = None, limit: int | None = None, low: int = 0):
         self.automaton = automaton
         self.stacks = Stacks(automaton.tree)
         self.work = work or Work()
-        self.sink = Sink(automaton.tree, self.stacks, mode, self.work, limit)
+        self.sink = Sink(automaton.tree, self.stacks, mode, self.work, limit, low)
         self.frames: list[tuple[list[int], frozenset[int], list[int]]] = [([ROOT], frozenset(), [])]
 
     def active(self) -> set[int]:
@@ -114,6 +114,20 @@ def run_document(automaton: Automaton, events: list[Event], mode: str, work: Wor
     return run.sink
 
 
+def run_nodes(automaton: Automaton, nodes: Iterable[tuple], mode: str, work: Work | None = None, limit: int | None = None, low: int = 0) -> Sink:
+    """Positioned nodes ``(l, r, label, kind)`` of one document or fragment, each with all its ancestors."""
+    run, open_ends = Run(automaton, mode, work, limit, low), []
+    for l, r, label, kind in sorted(nodes):  # noqa: E741
+        while open_ends and open_ends[-1] < l:
+            open_ends.pop()
+            run.close()
+        run.open(kind, label, l, r)
+        open_ends.append(r)
+        if run.sink.satisfied:
+            break
+    return run.sink
+
+
 def trace_automaton(automaton: Automaton, events: Iterable[Event]) -> list[tuple[str, list[int], list[tuple]]]:
     """After each start tag: its label, the active states, and the matches so far."""
     events = list(events)

@@ -7,10 +7,12 @@ from collections.abc import Iterable
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from pathforest.operators.fragments import at_home, fragments
 from pathforest.query.paths import CHILD, PathQuery
 from pathforest.query.prefix import ROOT, build_prefix_tree
 
-_NODE = "struct<l:bigint,r:bigint,d:int>"
+#: Numbers in a fragment whose nodes one row holds; each of them is compared with the others.
+PATH_FRAGMENT = 4096
 
 
 def _position(prefix: str = "") -> Column:
@@ -35,15 +37,15 @@ def match_naive(nodes: DataFrame, query: PathQuery) -> DataFrame:
     return out.select(F.lit(query.query_id).alias("query_id"), "doc_id", "nodes")
 
 
-def with_ancestors(nodes: DataFrame) -> DataFrame:
+def with_ancestors(nodes: DataFrame, fragment: int = PATH_FRAGMENT) -> DataFrame:
     """Each node with ``path``: its ancestors from the root and itself, as label, kind and position.
 
-    A document's nodes are gathered once, in start order; a node's path is those that contain it.
-    One shuffle by document, whatever the depth; a document's nodes fit a row, as its body did.
+    A fragment's nodes are gathered once, in start order, with the ancestors of its cut; a node's
+    path is those that contain it. One shuffle, whatever the depth; a row holds one fragment.
     """
     item = F.struct(F.col("l").cast("long").alias("l"), F.col("r").cast("long").alias("r"), F.col("d").cast("int").alias("d"), "label", "kind")
-    docs = nodes.groupBy("doc_id").agg(F.sort_array(F.collect_list(item)).alias("__all"))
-    each = docs.select("doc_id", "__all", F.explode("__all").alias("n"))
+    docs = fragments(nodes, fragment).groupBy("doc_id", "frag").agg(F.sort_array(F.collect_list(item)).alias("__all"))
+    each = docs.select("doc_id", "frag", "__all", F.explode("__all").alias("n")).where(F.expr(f"n.l div {fragment} = frag"))
     path = F.filter("__all", lambda x: (x["l"] <= F.col("n.l")) & (x["r"] >= F.col("n.r")))
     return each.select("doc_id", "n.l", "n.r", "n.d", "n.label", "n.kind", path.alias("path"))
 
@@ -114,23 +116,37 @@ def match_ancestor_join(nodes: DataFrame, query: PathQuery, paths: DataFrame | N
     return out.select(F.lit(query.query_id).alias("query_id"), "doc_id", "nodes")
 
 
-def has_ancestor(nodes: DataFrame, is_member: Column, as_col: str = "has_ancestor") -> DataFrame:
-    """Mark nodes that lie inside a member: the running greatest end of earlier members passes their own."""
+def has_ancestor(nodes: DataFrame, is_member: Column, as_col: str = "has_ancestor", fragment: int | None = None) -> DataFrame:
+    """Mark nodes that lie inside a member: the running greatest end of earlier members passes their own.
+
+    With ``fragment`` a document is dealt to windows of so many numbers; else one window holds it.
+    """
+    if fragment:
+        w = Window.partitionBy("doc_id", "frag").orderBy("l").rangeBetween(Window.unboundedPreceding, -1)
+        inside = F.coalesce(F.max(F.when(is_member, F.col("r"))).over(w) > F.col("r"), F.lit(False))
+        return fragments(nodes, fragment).withColumn(as_col, inside).where(at_home(fragment)).drop("frag")
     w = Window.partitionBy("doc_id").orderBy("l").rangeBetween(Window.unboundedPreceding, -1)
     return nodes.withColumn(as_col, F.coalesce(F.max(F.when(is_member, F.col("r"))).over(w) > F.col("r"), F.lit(False)))
 
 
-def has_descendant(nodes: DataFrame, is_member: Column, as_col: str = "has_descendant") -> DataFrame:
+def has_descendant(nodes: DataFrame, is_member: Column, as_col: str = "has_descendant", fragment: int | None = None) -> DataFrame:
     """Mark nodes that contain a member: the next member starts before they end.
 
     The order is turned round, so the frame grows from its start and each row costs the same.
+    With ``fragment`` a node looks in each fragment that it reaches, and its copies are put together.
     """
+    if fragment:
+        w = Window.partitionBy("doc_id", "frag").orderBy(F.desc("l")).rangeBetween(Window.unboundedPreceding, -1)
+        around = F.coalesce(F.min(F.when(is_member, F.col("l"))).over(w) < F.col("r"), F.lit(False))
+        marked = fragments(nodes, fragment).withColumn(as_col, around)
+        one = marked.groupBy("doc_id", "l").agg(F.any_value(F.struct(*nodes.columns)).alias("__n"), F.bool_or(as_col).alias(as_col))
+        return one.select("__n.*", as_col)
     w = Window.partitionBy("doc_id").orderBy(F.desc("l")).rangeBetween(Window.unboundedPreceding, -1)
     return nodes.withColumn(as_col, F.coalesce(F.min(F.when(is_member, F.col("l"))).over(w) < F.col("r"), F.lit(False)))
 
 
-def no_descendant(nodes: DataFrame, is_member: Column) -> DataFrame:
-    return has_descendant(nodes, is_member, "__d").where(~F.col("__d")).drop("__d")
+def no_descendant(nodes: DataFrame, is_member: Column, fragment: int | None = None) -> DataFrame:
+    return has_descendant(nodes, is_member, "__d", fragment).where(~F.col("__d")).drop("__d")
 
 
 def participants(nodes: DataFrame, queries: Iterable[PathQuery]) -> DataFrame:

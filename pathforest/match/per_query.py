@@ -34,12 +34,12 @@ def run_chain(tree: PrefixTree, leaf: int, streams: Streams, sink: Sink, stacks:
             stacks.pop(node)
 
 
-def run_document(tree: PrefixTree, streams: Streams, mode: str, work: Work | None = None, limit: int | None = None) -> Sink:
+def run_document(tree: PrefixTree, streams: Streams, mode: str, work: Work | None = None, limit: int | None = None, low: int = 0) -> Sink:
     """``tree`` holds one chain a query (no sharing)."""
     work = work or Work()
     work.elements = sum(len(s[0]) for s in streams.values())
     stacks = Stacks(tree)
-    sink = Sink(tree, stacks, mode, work, limit)
+    sink = Sink(tree, stacks, mode, work, limit, low)
     for leaf in (n for n in range(1, len(tree)) if tree.accepts[n]):
         run_chain(tree, leaf, streams, sink, stacks, work)
     return sink

@@ -105,13 +105,16 @@ class Stacks:
 class Sink:
     """What leaves a kernel for one document, by output mode."""
 
-    def __init__(self, tree: PrefixTree, stacks: Stacks, mode: str, work: Work, limit: int | None = None):
+    def __init__(self, tree: PrefixTree, stacks: Stacks, mode: str, work: Work, limit: int | None = None, low: int = 0):
         self.tree, self.stacks, self.mode, self.work, self.limit = tree, stacks, mode, work, limit
+        self.low = low  # matches that end before it belong to an earlier fragment
         self.rows: list[tuple] = []
         self.counts: dict[str, int] = {}
         self.open = {q for a in tree.accepts for q in a}
 
     def accept(self, node: int, position: Position, pointer: int) -> None:
+        if position[0] < self.low:
+            return
         names = self.tree.accepts[node]
         found = self.stacks.count(node, position[2], pointer)
         if not found:

@@ -10,6 +10,7 @@ from pathforest.index.events import tag_events
 from pathforest.index.positions import check_positions, shred, tag_stats
 from pathforest.index.tags import shred_grouped
 from pathforest.match import automaton, native
+from pathforest.operators import fragments
 from pathforest.query.generate import random_queries
 from pathforest.query.paths import CHILD, PathQuery, parse_path, parse_paths, queries_to_df
 from pathforest.query.prefix import build_prefix_tree, prefix_tree_df
@@ -299,7 +300,7 @@ def rel_counts_per_query(spark, sf_dir):
 def orders_without_lineitem(spark, sf_dir):
     """Structural anti-join: orders that contain no line item."""
     nodes = families.relational_tree(spark, sf_dir)
-    return native.no_descendant(nodes, F.col("label") == "lineitem").where("label = 'orders'").agg(F.count("*").alias("n"))
+    return native.no_descendant(nodes, F.col("label") == "lineitem", fragments.SIZE).where("label = 'orders'").agg(F.count("*").alias("n"))
 
 
 def random_positions(spark, sf_dir):
