@@ -1,0 +1 @@
+"""Scalar, aggregate and table functions on bodies, nodes and paths."""

@@ -1,0 +1 @@
+"""Readers and writers of bodies, nodes and answers."""

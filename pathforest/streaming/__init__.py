@@ -1,0 +1 @@
+"""Standing queries over streams of documents and of tags."""
