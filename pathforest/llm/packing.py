@@ -15,6 +15,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -30,10 +31,28 @@ JOINED_WORDS, CALL_TEXTS = 64, 256
 TAIL = ".,!?;:#$%&*|"
 #: The first of these that is one id stands between words; words that hold it are encoded alone.
 FENCES = "\u00b6\u00a7\u2020\u2021\u00a4\u00ac\u2605\u25cf\u2192\u00ae\u00a9"
+#: Characters of texts whose words are looked up together; a longer text is alone.
+CALL_CHARACTERS = 8_000_000
 #: White space for Python but not for the tokenizer.
 NOT_BLANK = ("\x1c", "\x1d", "\x1e", "\x1f")
 
 
+#: Letters that stay one letter when normalised, so no mark of theirs joins the tail.
+CORE_END = "[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]"
+
+
+def _gather(held: list[bytes] | tuple[np.ndarray, np.ndarray], codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The ids of the parts that ``codes`` name, in turn, and how many each gives."""
+    if isinstance(held, list):
+        sizes = np.fromiter(map(len, held), np.int64, len(held)) // 4
+        flat = np.frombuffer(b"".join(held), dtype="<u4")
+    else:
+        flat, sizes = held
+    starts, lengths = np.cumsum(sizes) - sizes, sizes[codes]
+    shift = starts[codes] - (np.cumsum(lengths) - lengths)
+    return flat[np.arange(lengths.sum()) + np.repeat(shift, lengths)], lengths
+
+
 class WordEncoder:
     """Ids of texts by a tokenizer that drops white space and folds case, word by word.
 
@@ -73,71 +92,82 @@ class WordEncoder:
                         begin = end + 4
         known.update((w, self._ids(w).tobytes()) for w in words if w not in known)
 
-    def _learn(self, words: set[str]) -> None:
-        known, parts, split = self._known, set(), []
-        for w in words:
-            core = w.rstrip(TAIL)
-            # such letters stay one letter when normalised, so no mark of theirs joins the tail
-            if len(core) < len(w) and core and core[-1] < "\u0250" and core[-1].isalpha() and core[-1] != "\u0130":
-                tail = w[len(core) :]
-                split.append((w, core, tail))
-                parts.add(core)
-                parts.add(tail)
-            else:
-                parts.add(w)
-        self._encode(list(parts - known.keys()))
-        for w, core, tail in split:
-            known[w] = known[core] + known[tail]
-
-    @staticmethod
-    def _words(text: str) -> list[str]:
-        if any(c in text for c in NOT_BLANK):
-            return text.split(" ")
-        try:  # in Latin-1 the tokenizer's case folding is that of str.lower
-            text.encode("latin-1")
-        except UnicodeEncodeError:
-            return text.split()
-        return text.lower().split()
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Little-endian unsigned 32-bit ids of each text."""
-        split = [self._words(t) for t in texts]
-        every = set().union(*split)
+    def _look_up(self, parts: list[str]) -> list[bytes]:
+        every = set(parts)
         fresh = every - self._known.keys()
         if len(self._known) + len(fresh) > CACHE_ENTRIES:
             self._known.clear()
             fresh = every
-        self._learn(fresh)
-        out = [b"".join(map(self._known.__getitem__, words)) for words in split]
-        for w in [w for w in fresh if len(w) > CACHE_LENGTH]:
-            for part in (w, w.rstrip(TAIL)):
-                self._known.pop(part, None)
+        self._encode(list(fresh))
+        out = list(map(self._known.__getitem__, parts))
+        for w in fresh:
+            if len(w) > CACHE_LENGTH:
+                del self._known[w]
         return out
 
+    def _distinct(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of distinct words one after the other, and how many each has: those of its core, then of its tail."""
+        words = pc.if_else(pc.string_is_ascii(words), pc.ascii_lower(words), words)  # the tokenizer folds case, as ASCII does
+        tailed = pc.match_substring_regex(words, f"{CORE_END}[{TAIL}]+$")
+        core = pc.if_else(tailed, pc.utf8_rtrim(words, characters=TAIL), words)
+        tail = pc.if_else(tailed, pc.replace_substring_regex(words, f"(?s)^.*{CORE_END}", ""), "")
+        coded = pa.concat_arrays([core, tail]).dictionary_encode()
+        ids, sizes = _gather(self._look_up(coded.dictionary.to_pylist()), coded.indices.to_numpy().reshape(2, -1).T.ravel())
+        return ids, sizes.reshape(-1, 2).sum(axis=1)
+
+    def encode_column(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts one after the other, and how many each text has; nulls are empty."""
+        texts = texts.fill_null("")
+        odd = pc.any(pc.match_substring_regex(texts, f"[{''.join(NOT_BLANK)}]")).as_py()
+        lists = pc.split_pattern(texts, " ") if odd else pc.utf8_split_whitespace(texts)
+        coded = lists.flatten().dictionary_encode()
+        codes = coded.indices.to_numpy(zero_copy_only=False)
+        ids, lengths = _gather(self._distinct(coded.dictionary), codes)
+        ends = np.cumsum(lengths)
+        until = np.concatenate([[0], ends])[np.cumsum(pc.list_value_length(lists).to_numpy(zero_copy_only=False))]
+        return ids, np.diff(until, prepend=0)
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        """Little-endian unsigned 32-bit ids of each text."""
+        ids, counts = self.encode_column(pa.array(texts, pa.string()))
+        return [part.tobytes() for part in np.split(ids, np.cumsum(counts)[:-1])] if texts else []
+
 
 @lru_cache(maxsize=2)
 def word_encoder(path: str) -> WordEncoder:
     return WordEncoder(path)
 
 
+def _cut(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """Runs of rows of at most ``CALL_CHARACTERS`` characters, or one longer row."""
+    run = np.cumsum(pc.utf8_length(batch.column(1)).fill_null(0).to_numpy(zero_copy_only=False))
+    begin = 0
+    while begin < batch.num_rows:
+        before = run[begin - 1] if begin else 0
+        stop = max(begin + 1, int(np.searchsorted(run, before + CALL_CHARACTERS, side="right")))
+        yield batch.slice(begin, stop - begin)
+        begin = stop
+
+
 def tokenise(docs: DataFrame, tokenizer_path: str, end_id: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id_col, part, local_start, doc_tokens, ids`` (binary), one row a document, each ended by ``end_id``."""
-    end = np.array([end_id], dtype="<u4").tobytes()
     names = [id_col, "part", "local_start", "doc_tokens", "ids"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder, part, at = word_encoder(tokenizer_path), TaskContext.get().partitionId(), 0
         for whole in batches:
-            for begin in range(0, whole.num_rows, 256):
-                batch = whole.slice(begin, 256)
-                ids = [x + end for x in encoder.encode([t or "" for t in batch.column(1).to_pylist()])]
-                sizes = np.array([len(x) // 4 for x in ids], dtype=np.int64)
-                ends = at + np.cumsum(sizes)
-                starts, at = ends - sizes, int(ends[-1]) if len(ends) else at
+            for batch in _cut(whole):
+                ids, counts = encoder.encode_column(batch.column(1))
+                ids = np.insert(ids, np.cumsum(counts), end_id).astype("<u4", copy=False)
+                sizes = (counts + 1).astype(np.int64)
+                ends = np.cumsum(sizes)
+                cuts = pa.py_buffer(np.concatenate([[0], ends * 4]).astype(np.int32))
+                held = pa.Array.from_buffers(pa.binary(), len(sizes), [None, cuts, pa.py_buffer(ids)])
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).cast(pa.int64()), pa.array(np.full(len(ids), part, np.int32)), pa.array(starts), pa.array(sizes), pa.array(ids, pa.binary())],
+                    [batch.column(0).cast(pa.int64()), pa.array(np.full(len(sizes), part, np.int32)), pa.array(at + ends - sizes), pa.array(sizes), held],
                     names=names,
                 )
+                at += int(ends[-1])
 
     schema = f"`{id_col}` bigint, part int, local_start bigint, doc_tokens bigint, ids binary"
     return docs.select(id_col, text_col).mapInArrow(run, schema)
