@@ -1,12 +1,13 @@
 """License scan: MinHash bands over overlapping windows find templates, shingle containment verifies.
 
 Texts and templates are sequences of lower-case letter and digit runs, with shingles
-of five words. Templates fall into classes of up to 8, 16, 32, ... words; a class of
+of five words, or of all its words for a shorter template. Templates fall into classes of up to 8, 16, 32, ... words; a class of
 ``cap`` words is looked for in windows of 1.5 ``cap`` words, half a ``cap`` apart, so
 every run of ``cap`` words lies whole within some window. Every window gets one-row bands
 of MinHash values, as many as :func:`bands_needed` asks for the worst similarity that
 a match can have. Windows and templates that share a band are verified: at
-least 0.75 of the template's shingles must be in the window.
+least 0.75 of the template's shingles must be in the window. A template shorter than
+five words is one shingle, so its windows are keyed by their shingles of that width instead.
 
 A window that can match must hold one of the template's anchor words (any 0.75 of its
 shingles include one, see :func:`anchors`). Texts and windows without any are passed
@@ -70,6 +71,7 @@ NOTICES = (
         "isc",
         "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted",
     ),
+    ("all-rights-reserved", "All rights reserved."),
 )
 
 
@@ -121,11 +123,11 @@ def class_of(n_words: int) -> LengthClass:
     return LengthClass(max(8, 1 << math.ceil(math.log2(max(1, n_words)))))
 
 
-def shingle_hashes(words: Column) -> Column:
-    """Distinct hashes of the five-word shingles; fewer words are one shingle, none give none."""
-    count = F.greatest(F.size(words) - (SHINGLE - 1), F.lit(1))
-    each = F.transform(F.sequence(F.lit(1), count), lambda i: F.xxhash64(F.array_join(F.slice(words, i, SHINGLE), " ")))
-    return F.when(F.size(words) > 0, F.array_distinct(each)).otherwise(F.array().cast("array<bigint>"))
+def shingle_hashes(words: Column, width: int = SHINGLE) -> Column:
+    """Hashes of the shingles of ``width`` words, in text order; fewer words are one shingle, none give none."""
+    count = F.greatest(F.size(words) - (width - 1), F.lit(1))
+    each = F.transform(F.sequence(F.lit(1), count), lambda i: F.xxhash64(F.array_join(F.slice(words, i, width), " ")))
+    return F.when(F.size(words) > 0, each).otherwise(F.array().cast("array<bigint>"))
 
 
 def min_hashes(shingles: Column, bands: int) -> Column:
@@ -152,9 +154,9 @@ def scan_licenses(
     shaped = [(i, name, words_of(text)) for i, (name, text) in enumerate(notices)]
     if not shaped or any(not w for _, _, w in shaped):
         raise ValueError("every notice needs words")
-    by_class: dict[int, list] = {}
+    by_class: dict[tuple[int, int], list] = {}
     for row in shaped:
-        by_class.setdefault(class_of(len(row[2])).cap, []).append(row)
+        by_class.setdefault((class_of(len(row[2])).cap, min(SHINGLE, len(row[2]))), []).append(row)
 
     every_anchor = sorted({a for _, _, w in shaped for a in anchors(w, containment)})
     texts = docs.select(F.col(id_col), F.lower(F.coalesce(F.col(text_col), F.lit(""))).alias("__text")).where(
@@ -163,20 +165,20 @@ def scan_licenses(
     spelled = materialise(texts.select(id_col, F.regexp_extract_all("__text", F.lit(WORD), F.lit(0)).alias("__words")), "license-words")
 
     found = []
-    for cap, rows in sorted(by_class.items()):
+    for (cap, width), rows in sorted(by_class.items()):
         kind = LengthClass(cap)
         wanted = F.array(*[F.lit(a) for a in sorted({a for _, _, w in rows for a in anchors(w, containment)})])
-        bands = max(bands_needed(kind.least_similarity(len(shingles_of(w)), containment)) for _, _, w in rows)
-        templates = _templates(spark, rows, bands)
+        bands = max(bands_needed(kind.least_similarity(len(shingles_of(w)), containment)) for _, _, w in rows) if width == SHINGLE else 0
+        templates = _templates(spark, rows, bands, width)
         last = F.greatest(F.size("__words") - 1, F.lit(0))
         starts = F.filter(
             F.sequence(F.lit(0), last, F.lit(kind.stride)),
             lambda s: F.arrays_overlap(F.slice("__words", s + 1, kind.window), wanted),  # noqa: B023
         )
         windows = spelled.select(id_col, "__words", F.explode(starts).alias("__start")).select(
-            id_col, "__start", shingle_hashes(F.slice("__words", F.col("__start") + 1, kind.window)).alias("__shingles")
+            id_col, "__start", shingle_hashes(F.slice("__words", F.col("__start") + 1, kind.window), width).alias("__shingles")
         )
-        keyed = windows.select("*", F.posexplode(min_hashes(F.col("__shingles"), bands)).alias("__band", "__key"))
+        keyed = _keyed(windows, "__shingles", bands)
         hit = keyed.join(templates, ["__band", "__key"]).withColumn(
             "containment", F.size(F.array_intersect("__shingles", "__template")) / F.size("__template")
         )
@@ -201,11 +203,18 @@ def scan_licenses(
     )
 
 
-def _templates(spark: SparkSession, rows: list, bands: int) -> DataFrame:
+def _keyed(rows: DataFrame, shingles: str, bands: int) -> DataFrame:
+    """``rows`` with a row for each band; without bands, for each distinct shingle as the only band's key."""
+    if bands:
+        return rows.select("*", F.posexplode(min_hashes(F.col(shingles), bands)).alias("__band", "__key"))
+    return rows.select("*", F.lit(0).alias("__band"), F.explode(F.array_distinct(F.col(shingles))).alias("__key"))
+
+
+def _templates(spark: SparkSession, rows: list, bands: int, width: int) -> DataFrame:
     """``__band, __key, template_id, license, __template``: a row for each band of each template."""
     plain = [(i, name, words) for i, name, words in rows]
     listed = spark.createDataFrame(plain, "template_id int, license string, words array<string>")
-    hashed = listed.select("template_id", "license", shingle_hashes(F.col("words")).alias("__template"))
-    keyed = hashed.select("*", F.posexplode(min_hashes(F.col("__template"), bands)).alias("__band", "__key"))
+    hashed = listed.select("template_id", "license", F.array_distinct(shingle_hashes(F.col("words"), width)).alias("__template"))
+    keyed = _keyed(hashed, "__template", bands)
     # the list of notices is an argument: its length, and so the broadcast, doesn't grow with the documents
     return F.broadcast(keyed) if len(rows) <= BROADCAST_TEMPLATES else keyed

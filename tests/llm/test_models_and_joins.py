@@ -150,6 +150,20 @@ def test_every_notice_is_found_wherever_it_stands(spark):
     assert license_scan.scan_licenses(texts(spark, [])).count() == 0
 
 
+def test_notices_of_fewer_than_five_words(spark):
+    notices = (("a", "All rights reserved."), ("b", "MIT"), ("c", "CC BY NC ND"), ("d", "MIT license"))
+    lorem = "lorem ipsum dolor sit amet"
+    rows = [
+        (i * 100 + k, " ".join([*(lorem.split() * 9)[:k], text, *lorem.split()] if k else [text]))
+        for i, (_, text) in enumerate(notices) for k in (0, 3, 11, 29)
+    ]
+    rows += [(900, "rights reserved all of them"), (901, "all the rights are reserved"), (902, "mitten licenses"), (903, "so so so so so all rights reserved")]
+    got = {(r.doc_id, r.template_id): r for r in license_scan.scan_licenses(texts(spark, rows), notices).collect()}
+    planted = {(i * 100 + k, i) for i in range(len(notices)) for k in (0, 3, 11, 29)}
+    assert set(got) == planted | {(300 + k, 1) for k in (0, 3, 11, 29)} | {(903, 0)}
+    assert all(got[d, i].first_word == d % 100 and got[d, i].containment == 1 for d, i in planted) and got[903, 0].first_word == 5
+
+
 def test_native_plans(spark, sf_dir):
     for query in (queries.op4_shard_bytes, queries.op5_secret_scan, queries.op10_license_scan):
         plan = query(spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
