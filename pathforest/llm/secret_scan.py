@@ -1,6 +1,7 @@
 """Secret scan: candidate strings by shape, false positives removed by a random forest.
 
-Candidates are runs of at least 16 token characters. Sixteen features describe each: its
+Candidates are runs of at least 16 token characters anywhere, and whole values of any length and
+punctuation where an assignment or a naming word precedes. Seventeen features describe each: its
 length, class transitions, dictionary coverage, path shape and the words around it.
 The forest is fitted on labelled findings and compiled into one SQL expression, so
 scanning and redaction are a narrow projection of built-in functions: no shuffle,
@@ -20,8 +21,12 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: A candidate: at least this many token characters.
+#: A candidate without context: at least this many token characters.
 CANDIDATE = r"[A-Za-z0-9+/_.~\-]{16,}={0,2}"
+#: Values with context: quoted ones reach to the quote, bare ones to the end of the word less closing marks.
+_QUOTED, _BARE = r"""(?=[^"'`]*[\p{L}\p{N}])([^"'`]+)""", r"""(?=\S*[\p{L}\p{N}])([^\s"'`=:][^\s"'`]*(?<![,;.)\]}>])|[^\s"'`=:,;.)\]}>])"""
+ASSIGNED_QUOTED, ASSIGNED_BARE = r"""[=:]["'`]""" + _QUOTED, f"(?<=[=:])(?={_BARE})"
+WORD_QUOTED, WORD_BARE = r"""^[(\[{<]*["'`]""" + _QUOTED, r"^[(\[{<]*" + _BARE
 #: Findings that the forest is fitted on, and its shape.
 FINDINGS, TREES, DEPTH, SEED = 2400, 15, 6, 7
 REDACTED = "[SECRET]"
@@ -44,7 +49,7 @@ DICTIONARY = (
 
 FEATURES = (
     "length transitions digits capitals vowels dictionary hexadecimal path extension key_near assigned quoted "
-    "digest_near distinct letter_run separators"
+    "digest_near distinct letter_run separators symbols"
 ).split()
 
 
@@ -82,6 +87,7 @@ def _features(found: Column) -> Column:
         F.size(F.array_distinct(F.split(c, ""))) / size,
         F.coalesce(F.array_max(runs), F.lit(0)) / size,
         _ratio(c, r"[_.~\-]"),
+        _ratio(c, r"[^\p{L}\p{N}+/_.~=\-]"),
     )
     return F.array(*[v.cast("double") for v in values])
 
@@ -90,9 +96,23 @@ def candidates(text: Column) -> Column:
     """Array of ``struct<secret, before, after, near>``, in text order; empty for texts without any.
 
     ``near`` is the two words before and what precedes the candidate in its own word.
+    A value that is also a run of 16 token characters counts once.
     """
     empty = F.array().cast("array<struct<secret:string,before:string,after:string,near:string>>")
     words = F.split(text, r"\s+")
+    led = lambda words, i: F.concat_ws(" ", F.get(words, i - 2), F.get(words, i - 1))
+    assigned, named, inside = r"[=:][\"'`]?$", f"(?i){KEY_WORDS}", r"[=:]."
+
+    def wanted(words: Column, i: Column) -> Column:
+        word = F.get(words, i)
+        return (F.length(word) >= 16) | word.rlike(inside) | F.coalesce(F.get(words, i - 1).rlike(assigned), F.lit(False)) | led(words, i).rlike(named)
+
+    def values(words: Column, i: Column) -> Column:
+        word = F.get(words, i)
+        whole = F.coalesce(F.nullif(F.regexp_extract(word, WORD_QUOTED, 1), F.lit("")), F.regexp_extract(word, WORD_BARE, 1))
+        alone = F.coalesce(F.get(words, i - 1).rlike(assigned), F.lit(False)) | (led(words, i).rlike(named) & ~word.rlike(inside))
+        in_word = F.concat(F.regexp_extract_all(word, F.lit(ASSIGNED_QUOTED), F.lit(1)), F.regexp_extract_all(word, F.lit(ASSIGNED_BARE), F.lit(1)))
+        return F.filter(F.concat(F.array(F.when(alone, whole).otherwise(F.lit(""))), in_word), lambda v: v != "")
 
     def of_word(words: Column, i: Column) -> Column:
         word = F.get(words, i)
@@ -102,21 +122,19 @@ def candidates(text: Column) -> Column:
             near = F.concat_ws(" ", F.get(words, i - 2), F.get(words, i - 1), before)
             return F.struct(secret.alias("secret"), before.alias("before"), after.alias("after"), near.alias("near"))
 
-        return F.transform(F.regexp_extract_all(word, F.lit(CANDIDATE), F.lit(0)), context)
+        runs = F.regexp_extract_all(word, F.lit(CANDIDATE), F.lit(0))
+        return F.transform(F.concat(runs, F.array_except(values(words, i), runs)), context)
 
     # the words are bound once, as a lambda variable, and only for texts with a candidate
     whole = F.flatten(
         F.flatten(
             F.transform(
                 F.array(words),
-                lambda ws: F.transform(
-                    F.filter(F.sequence(F.lit(0), F.size(ws) - 1), lambda i: F.length(F.get(ws, i)) >= 16),
-                    lambda i: of_word(ws, i),
-                ),
+                lambda ws: F.transform(F.filter(F.sequence(F.lit(0), F.size(ws) - 1), lambda i: wanted(ws, i)), lambda i: of_word(ws, i)),
             )
         )
     )
-    return F.when(text.rlike(CANDIDATE), whole).otherwise(empty)
+    return F.when(text.rlike(f"{CANDIDATE}|[=:]|(?i:{KEY_WORDS})"), whole).otherwise(empty)
 
 
 @dataclass(frozen=True)
@@ -169,8 +187,8 @@ def fit_forest(x: np.ndarray, y: np.ndarray, trees: int = TREES, depth: int = DE
     return [_grow(x[i], y[i], depth, rng) for i in draws]
 
 
-def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, int]]:
-    """``n`` short texts with one candidate each, and whether it is a secret."""
+def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, int, str]]:
+    """``n`` short texts, whether one candidate of theirs is a secret, and that secret."""
     rng = random.Random(seed)
     pick = rng.choice
     some = lambda alphabet, low, high: "".join(pick(alphabet) for _ in range(rng.randint(low, high)))
@@ -180,6 +198,20 @@ def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, in
     common = lambda: pick([w for w in DICTIONARY if len(w) > 3])
     names = "token secret api_key apikey password access_token auth_token client_secret private_key passwd SECRET_KEY".split()
 
+    def password() -> str:
+        shapes = (
+            lambda: some(alnum, 7, 15),
+            lambda: some(alnum + "!@#$%^&*?+-_", 8, 20),
+            lambda: word(1, 3).capitalize() + some(string.digits, 1, 4) + pick("!@#$%&*?") + some(alnum, 0, 4),
+            lambda: word(1, 2).capitalize() + some(string.digits, 1, 3) + word(1, 2) + some(string.digits, 1, 3),
+            lambda: pick("!@#$%").join((some(alnum, 3, 6), some(alnum, 3, 6), some(alnum, 2, 5))),
+            lambda: word(2, 3) + some(string.digits, 2, 4),
+        )
+        made = pick(shapes)()
+        while not (any(c.isdigit() for c in made) and any(c.isalpha() for c in made) and made[0].isalnum() and len(made) > 5):
+            made = pick(shapes)()
+        return made
+
     def secret() -> str:
         return pick(
             (
@@ -195,9 +227,9 @@ def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, in
             )
         )()
 
-    def positive() -> str:
-        s, q = secret(), pick(("\"", "'", ""))
-        return pick(
+    def positive() -> tuple[str, str]:
+        s, q = pick((secret, password))(), pick(("\"", "'", ""))
+        return s, pick(
             (
                 lambda: f'{pick(names)} = "{s}"',
                 lambda: f"{pick(names)} = {q}{s}{q}",
@@ -205,6 +237,7 @@ def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, in
                 lambda: f"{pick(names)}: {q}{s}{q}",
                 lambda: f'{{"{pick(names)}":"{s}"}}',
                 lambda: f"Authorization: Bearer {s}",
+                lambda: f"{pick(names)} {pick(('', '', 'is ', 'was '))}{q}{s}{q}",
                 lambda: f'{pick(names).upper()}!! = "{s}"',
                 lambda: f'{pick(names)}{pick(("###", "$$$", "|", ""))} = "{s}"{pick(("###", "$$$", "!!", ""))}',
             )
@@ -234,16 +267,34 @@ def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, in
                 lambda: f"{word()}.{word()}@{word()}.example.com",
                 lambda: f"version {'.'.join(some(string.digits, 2, 4) for _ in range(5))}",
                 lambda: some(string.digits, 4, 4) + "-" + some(string.digits, 8, 8) + "-" + some(string.digits, 4, 8),
+                lambda: f"{key}{pick((' = ', '=', ': ', ' '))}{pick(('None', 'null', 'true', 'False', 'str', 'self', '""', 'TODO', common(), word(1, 3)))}",
+                lambda: f'{key}{pick((" = ", "=", ": "))}"{pick((common(), word(1, 3), "xxxx", "changeme", "****", "<" + common() + ">"))}"',
+                lambda: f"{key}{pick((' = ', '=', ': ', ' '))}{pick((common(), 'os', 'self', 'config'))}.{common()}{pick(('', '()', '[0]', '.' + common()))}",
+                lambda: f"{key}{pick((' = ', '=', ': ', ' '))}{pick((some(string.digits, 1, 5), '$' + common().upper(), '${' + common() + '}', '%s', '{' + common() + '}'))}",
+                lambda: f"{pick(('the', 'a', 'no'))} {pick(('key', 'author', 'access', 'keyboard', 'monkeys', 'secret', 'password', 'tokens'))} {word(1, 4)} {word(1, 4)}{pick((',', '.', '!', '?', ''))}",
+                lambda: f"{pick(('key', 'author', 'access', 'token'))} {pick(('in', 'at', 'of', 'since', ''))} {pick((some(string.digits, 1, 4), f'{rng.randint(0, 23)}:{rng.randint(10, 59)}'))}",
+                lambda: f"{word()}{pick((' = ', '=', ': ', ':'))}{pick((word(1, 4), common(), some(string.digits, 1, 9), word(1, 3) + some(string.digits, 1, 3), word(1, 2) + '!'))}",
+                lambda: f"{word(1, 2)}{pick((' = ', '=', ': '))}{pick((chr(34), ''))}{some(alnum, 1, 12)}",
+                lambda: f"{rng.randint(0, 23)}:{rng.randint(10, 59)}:{rng.randint(10, 59)}",
             )
         )()
 
-    return [(f"{word()} {word()} {positive() if i % 2 else negative()} {word()}", i % 2) for i in range(n)]
+    def finding(label: int) -> tuple[str, int, str]:
+        held, text = positive() if label else ("", negative())
+        return f"{word()} {word()} {text} {word()}", label, held
+
+    return [finding(i % 2) for i in range(n)]
 
 
-def training_features(spark: SparkSession, findings: list[tuple[str, int]]) -> tuple[np.ndarray, np.ndarray]:
-    """Features by the same expressions as at scan time; ``findings`` is the bounded, labelled sample."""
-    rows = spark.createDataFrame(findings, "text string, label int").select("label", F.explode(candidates(F.col("text"))).alias("found"))
-    got = rows.select("label", _features(F.col("found")).alias("f")).collect()
+def training_features(spark: SparkSession, findings: list[tuple]) -> tuple[np.ndarray, np.ndarray]:
+    """Features by the same expressions as at scan time; ``findings`` is the bounded, labelled sample.
+
+    A finding is a text and a label of its candidates, or also the one candidate that the label is of; others are no secrets.
+    """
+    rows = [(*f, None)[:3] for f in findings]
+    each = spark.createDataFrame(rows, "text string, label int, held string").select("label", "held", F.explode(candidates(F.col("text"))).alias("found"))
+    label = F.when(F.col("held").isNull() | (F.col("held") == F.col("found")["secret"]), F.col("label")).otherwise(F.lit(0))
+    got = each.select(label.alias("label"), _features(F.col("found")).alias("f")).collect()
     return np.array([r.f for r in got]), np.array([r.label for r in got])
 
 

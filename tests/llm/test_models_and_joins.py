@@ -139,6 +139,24 @@ def test_secrets_and_what_only_looks_like_them(spark):
     assert ((votes >= 0.5) == y).mean() > 0.97
 
 
+def test_short_and_punctuated_secrets(spark):
+    planted = {
+        1: ('password = "{}" here', "Tr0ub4dor3"), 2: ("db_passwd={} x", "kX9!mQ2$vL"), 3: ("secret: '{}', next", "a8%Zq@41kd"), 4: ('{{"password":"{}","user":"me"}}', "Hund7Katze9"),
+        5: ("the password is {} since", "Zr4!tub8Wq"), 6: ("export API_KEY='{}'", "q7Rm#2xV9p"),
+    }
+    rows = [(i, "lorem ipsum " + frame.format(s) + " dolor") for i, (frame, s) in planted.items()]
+    plain = [
+        'password = "none" here', "password: str", "the secret garden is open", "access at 12:30 only", "Note: this is all", "width=100 height: 20px",
+        "key = value", "token = get_token()", "author Miller wrote: hello", "secret = ${SECRET}", "the key is missing", "",
+    ]
+    rows += [(100 + i, text) for i, text in enumerate(plain)] + [(200, None)]
+    docs = texts(spark, rows)
+    found = {(r.doc_id, r.secret) for r in secret_scan.find_secrets(docs).collect()}
+    assert found == {(i, s) for i, (_, s) in planted.items()}
+    clean = {r.doc_id: r.text for r in secret_scan.redact(docs).collect()}
+    assert all(clean[i] == text if i >= 100 else clean[i] == text.replace(planted[i][1], "[SECRET]") for i, text in rows)
+
+
 def test_every_notice_is_found_wherever_it_stands(spark):
     rng = random.Random(4)
     filler = lambda n: " ".join(rng.choice("lorem ipsum dolor sit amet the of and".split()) for _ in range(n))
