@@ -314,7 +314,27 @@ def shingle_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` without the rows whose component has a smaller id; columns stay as they are."""
+    """``docs`` without the rows whose component has a smaller id; columns stay as they are.
+
+    Of rows with one id and one text, one stays. Rows without an id are grouped by equal texts, also with the rows
+    that have one; their near copies stay, as do those with null or blank texts.
+    """
     found = shingle_components(docs, id_col, text_col)
     dropped = materialise(found.where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("id")).distinct(), "join-dropped")
-    return _without(docs, dropped, id_col)
+    kept = _without(docs, dropped, id_col)
+    counted = docs.groupBy(F.col(id_col).alias("id")).agg(F.count("*").alias("rows"))
+    several = materialise(counted.where("rows > 1 OR id IS NULL"), "join-repeated")
+    if several.isEmpty():
+        return kept
+    repeated = several.where("id IS NOT NULL").select("id")
+    digest = F.sha2(F.col(text_col), 256)
+    named = kept.where(F.col(id_col).isNotNull())
+    once = _without(named, repeated, id_col)
+    each = _without(named, repeated, id_col, "left_semi").withColumn("__digest", digest).dropDuplicates([id_col, "__digest"]).drop("__digest")
+    out = once.unionByName(each)
+    if several.where("id IS NULL").isEmpty():
+        return out
+    nameless, blank = kept.where(F.col(id_col).isNull()), ~F.coalesce(F.col(text_col).rlike(r"\S"), F.lit(False))
+    alike = nameless.where(~blank).withColumn("__digest", digest).dropDuplicates(["__digest"])
+    known = named.select(digest.alias("__digest")).where("__digest IS NOT NULL").distinct()
+    return out.unionByName(alike.join(known, "__digest", "left_anti").drop("__digest")).unionByName(nameless.where(blank))

@@ -55,6 +55,13 @@ def test_shingle_components_equal_brute_force(spark):
     assert shingle_join.shingle_components(texts(spark, [])).count() == 0
 
 
+def test_one_row_stays_of_repeated_and_missing_ids(spark):
+    first, second, third = "a b c d e f", "g h i j k l", "m n o p q r"
+    rows = [(1, first), (1, first), (1, second), (2, first), (3, third), (None, third), (None, "s t u v w"), (None, "s t u v w"), (None, None), (None, ""), (4, ""), (4, ""), (5, "x y z")]
+    got = sorted(((r.doc_id, r.text) for r in shingle_join.keep_one(texts(spark, rows)).collect()), key=str)
+    assert got == sorted([(1, first), (1, second), (3, third), (None, "s t u v w"), (None, None), (None, ""), (4, ""), (5, "x y z")], key=str)
+
+
 def test_shingle_sets_do_not_depend_on_the_batch():
     rng = random.Random(1)
     many = [" ".join(rng.choice("abcdefg") * rng.randint(1, 3) for _ in range(rng.randint(0, 50))) for _ in range(200)]
