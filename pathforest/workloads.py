@@ -315,6 +315,24 @@ def random_counts(method: str):
     return query
 
 
+def random_positions_all(spark, sf_dir):
+    return families.whole_random_tree(spark, sf_dir).select("i", "l", "r", "d", "label")
+
+
+def random_counts_all(method: str):
+    """Paths of 2-10 steps over inner and leaf labels, drawn from root paths, on the tree of all orders."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        nodes = families.whole_random_tree(spark, sf_dir)
+        paths = families.heap_root_paths(nodes)
+        if not paths:
+            return spark.createDataFrame([], "query_id string, n bigint")
+        queries = random_queries(n=200, p_desc=0.8, mode="sampled", root_paths=paths)
+        return api.match_index(nodes, queries, method, "counts").select("query_id", "n")
+
+    return query
+
+
 def unfold_nodes(spark, sf_dir):
     """Elements of the author-paper unfolding by start and depth."""
     return families.unfold_tree(spark, sf_dir, 3, starts=10).groupBy("start", "depth").agg(F.count("*").alias("n"))
@@ -399,6 +417,10 @@ QUERIES = {
     "focused_random": random_counts("focused"),
     "automaton_random": random_counts("automaton"),
     "per_query_random": random_counts("per_query"),
+    "random_positions_all": random_positions_all,
+    "focused_random_all": random_counts_all("focused"),
+    "automaton_random_all": random_counts_all("automaton"),
+    "per_query_random_all": random_counts_all("per_query"),
     "unfold_nodes": unfold_nodes,
     "conversation_paths": conversation_paths,
     "event_paths": event_paths,
