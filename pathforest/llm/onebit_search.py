@@ -31,10 +31,10 @@ from pathforest.llm.scratch import discard, materialise
 from pathforest.llm.vectors import from_binary, to_matrix, valid_vectors
 
 #: Vectors that centres are fitted on at most, centres, the seed, the width of error bounds in spreads, bit planes of a query.
-SAMPLE, CENTRES, SEED, WIDTH, PLANES = 4096, 16, 5, 2.0, 6
+SAMPLE, CENTRES, SEED, WIDTH, PLANES = 4096, 16, 5, 1.5, 4
 #: Least bits of a code, codes and queries of a pair of blocks, candidates with the best estimates for the floor, as a multiple of k.
 LEAST_BITS, CODES, QUERIES, FLOOR_OF = 256, 32768, 512, 2
-#: Query vectors up to this many bytes are broadcast to the survivors, more are joined by shuffle.
+#: Query vectors up to this many bytes travel with the tasks that rank survivors, more are joined by shuffle.
 BROADCAST_BYTES = 64 << 20
 
 _CODE = "row bigint, cell int, bits binary, length double, aligned double, turned double, own double"
@@ -102,26 +102,27 @@ class Coder:
     def estimates(self, codes: dict[str, np.ndarray], queries: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         """For each query: estimated inner products with all codes, and the spread of their errors."""
         columns = np.ascontiguousarray(codes["words"].T)
-        ones = np.zeros(columns.shape[1], np.int64)
+        n, root = columns.shape[1], np.sqrt(self.bits)
+        kind = np.uint16 if self.bits << PLANES <= 1 << 16 else np.uint32
+        ones = np.zeros(n, kind)
         for column in columns:
             ones += np.bitwise_count(column)
-        root = np.sqrt(self.bits)
         known = codes["length"] > 0
-        scale = np.divide(codes["length"], codes["aligned"], out=np.zeros(len(known)), where=known)
-        part = np.divide(1.0, codes["aligned"], out=np.ones(len(known)), where=known)
+        scale = np.divide(codes["length"], codes["aligned"], out=np.zeros(n), where=known)
+        part = np.divide(1.0, codes["aligned"], out=np.ones(n), where=known)
         spread = codes["length"] * np.sqrt(np.maximum(part * part - 1, 0)) / np.sqrt(self.bits - 1)
-        cell = codes["cell"]
+        fixed, per_one, scale, spread = (v.astype(np.float32) for v in (codes["own"] - scale * codes["turned"], scale * ones, scale, spread))
+        cell, length = codes["cell"], codes["length"].astype(np.float32)
         for q, turned in zip(queries, queries @ self.turn, strict=True):
             planes, low, step = self.planes(turned)
-            total = np.zeros(columns.shape[1], np.int32)
+            total = np.zeros(n, kind)
             for weight, plane in enumerate(planes):
-                counted = np.zeros(columns.shape[1], np.uint16)
                 for column, word in zip(columns, plane, strict=True):
-                    counted += np.bitwise_count(column & word)
-                total += counted.astype(np.int32) << weight
-            product = (2 * (low * ones + step * total) - turned.sum()) / root
-            away = np.linalg.norm(q - self.centres, axis=1)
-            yield scale * (product - codes["turned"]) + codes["own"] + (self.centres @ q)[cell], spread * away[cell] + codes["length"] * step / 2
+                    total += np.bitwise_count(column & word).astype(kind) << weight
+            near, away = (self.centres @ q).astype(np.float32), np.linalg.norm(q - self.centres, axis=1).astype(np.float32)
+            value = scale * (total * np.float32(2 * step / root) - np.float32(turned.sum() / root)) + per_one * np.float32(2 * low / root) + fixed + near[cell]
+            # rounding to planes moves each counted coordinate by up to half a step, at random
+            yield value, np.hypot(spread * away[cell], length * np.float32(0.41 * step))
 
 
 def build_index(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", k: int = 20, sample: int = SAMPLE) -> tuple[DataFrame, DataFrame, Coder | None]:
@@ -169,8 +170,11 @@ def _codes(table: pa.Table) -> dict[str, np.ndarray]:
     return found | {"words": from_binary(table["bits"], "<u8")}
 
 
-def _meet(index: DataFrame, asked: DataFrame, blocks: int, asks: int, choose, coder: Coder, limit: str) -> DataFrame:
-    """``query, row, value`` of the codes that ``choose(values, spreads, floor)`` takes; each block of codes meets each of queries."""
+def _meet(index: DataFrame, asked: DataFrame, blocks: int, asks: int, choose, coder: Coder, limit: str, lists: bool = False) -> DataFrame:
+    """The codes that ``choose(values, spreads, floor)`` takes for each query; each block of codes meets each of queries.
+
+    ``query, row, value``, or as lists ``row, queries`` of at most a block of queries.
+    """
     dealt = index.select(*[c.split()[0] for c in _CODE.split(", ")]).withColumn("block", F.expr(f"pmod(xxhash64(row), {blocks})"))
     dealt = dealt.withColumn("ask", F.explode(F.expr(f"sequence(0, {asks - 1})")))
     posed = asked.select("query", "vector", F.expr(limit).alias("floor")).withColumn("turn", F.expr(f"cast(pmod(xxhash64(query), {asks}) as int)"))
@@ -186,23 +190,56 @@ def _meet(index: DataFrame, asked: DataFrame, blocks: int, asks: int, choose, co
                 queries.append(np.full(len(at), name))
                 rows.append(own[at])
                 values.append(value[at])
-        return pa.table({"query": np.concatenate(queries), "row": np.concatenate(rows), "value": np.concatenate(values)})
+        query, row = np.concatenate(queries), np.concatenate(rows)
+        if not lists:
+            return pa.table({"query": query, "row": row, "value": np.concatenate(values)})
+        order = np.argsort(row, kind="stable")
+        query, row = query[order], row[order]
+        start = np.flatnonzero(np.concatenate(([True], row[1:] != row[:-1]))) if len(row) else np.zeros(0, np.int64)
+        ends = pa.array(np.append(start, len(row)).astype(np.int32))
+        return pa.table({"row": row[start], "queries": pa.ListArray.from_arrays(ends, pa.array(query))})
 
-    return dealt.groupBy("block", "ask").cogroup(posed.groupBy("target", "turn")).applyInArrow(run, "query bigint, row bigint, value double")
+    shape = "row bigint, queries array<bigint>" if lists else "query bigint, row bigint, value double"
+    return dealt.groupBy("block", "ask").cogroup(posed.groupBy("target", "turn")).applyInArrow(run, shape)
 
 
-def _scored(pairs: DataFrame, index: DataFrame, asked: DataFrame, small: bool) -> DataFrame:
-    """``query, row, least, score`` by exact products of the original vectors."""
+def _scored(lists: DataFrame, index: DataFrame, asked: DataFrame, small: bool) -> DataFrame:
+    """``query, row, least, score`` by exact products of the original vectors; ``lists`` has ``row, queries``.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    Few queries travel with the task, so a candidate's vector is read once for all of its list; many are joined.
+    """
+    near = lists.join(index.select("row", "least", F.col("vector").alias("x")), "row").select("queries", "row", "least", "x")
+    shape = "query bigint, row bigint, least bigint, score double"
+    if not small:
+        wanted = asked.select("query", F.col("vector").alias("q"))
+        pairs = near.withColumn("query", F.explode("queries")).join(wanted.hint("merge"), "query").select("query", "row", "least", "x", "q")
+
+        def of_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                score = np.einsum("ij,ij->i", from_binary(batch.column(3)), from_binary(batch.column(4))) if batch.num_rows else np.zeros(0)
+                yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(score)], names=["query", "row", "least", "score"])
+
+        return pairs.mapInArrow(of_pairs, shape)
+    table = asked.select("query", "vector").toArrow()  # at most BROADCAST_BYTES
+    order = np.argsort(table["query"].to_numpy())
+    names, every = table["query"].to_numpy()[order], from_binary(table["vector"])[order]
+
+    def of_lists(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            score = np.einsum("ij,ij->i", from_binary(batch.column(3)), from_binary(batch.column(4))) if batch.num_rows else np.zeros(0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), pa.array(score)], names=["query", "row", "least", "score"])
-
-    near = pairs.select("query", "row").join(index.select("row", "least", F.col("vector").alias("x")), "row")
-    wanted = asked.select("query", F.col("vector").alias("q"))
-    near = near.join(F.broadcast(wanted) if small else wanted.hint("merge"), "query")
-    return near.select("query", "row", "least", "x", "q").mapInArrow(run, "query bigint, row bigint, least bigint, score double")
+            if not batch.num_rows:
+                continue
+            query = batch.column(0).flatten().to_numpy()
+            sizes = np.diff(batch.column(0).offsets.to_numpy())
+            x, score = from_binary(batch.column(3)), np.empty(len(query))
+            at, owner = np.searchsorted(names, query), np.repeat(np.arange(len(x)), sizes)
+            for begin in range(0, len(query), 65536):
+                part = slice(begin, begin + 65536)
+                score[part] = np.einsum("ij,ij->i", every[at[part]], x[owner[part]])
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(query), *[pa.array(np.repeat(batch.column(k).to_numpy(), sizes)) for k in (1, 2)], pa.array(score)], names=["query", "row", "least", "score"]
+            )
+
+    return near.mapInArrow(of_lists, shape)
 
 
 def _top(df: DataFrame, k: int, *order: Column) -> DataFrame:
@@ -211,7 +248,7 @@ def _top(df: DataFrame, k: int, *order: Column) -> DataFrame:
 
 
 def survivors(index: DataFrame, asked: DataFrame, coder: Coder, k: int, width: float = WIDTH, codes: int = CODES, queries: int = QUERIES) -> tuple[DataFrame, bool]:
-    """``query, row, value``: the candidates that the codes leave for ``k`` exact neighbours, and whether the queries are few."""
+    """``row, queries``: the candidates that the codes leave for ``k`` exact neighbours, and whether the queries are few."""
     n, m = index.count(), asked.count()
     blocks, asks = max(1, -(-n // codes)), max(1, -(-m // queries))
     small = m * (coder.centres.shape[1] * 8 + 64) <= BROADCAST_BYTES
@@ -224,10 +261,11 @@ def survivors(index: DataFrame, asked: DataFrame, coder: Coder, k: int, width: f
         return np.flatnonzero(value + width * spread >= floor)
 
     first = _top(_meet(index, asked, blocks, asks, likeliest, coder, "0D"), best, F.desc("value"), F.asc("row"))
+    first = first.select("row", F.array("query").alias("queries"))
     exact = _top(_scored(first, index, asked, small), k, F.desc("score"), F.asc("least"))
     floors = exact.groupBy("query").agg(F.when(F.count("*") >= k, F.min("score")).otherwise(F.lit(float("-inf"))).alias("least_score"))
     floors = materialise(asked.join(floors, "query", "left"), "onebit-floors")
-    return materialise(_meet(index, floors, blocks, asks, reaching, coder, "coalesce(least_score, double('-infinity'))"), "onebit-survivors"), small
+    return materialise(_meet(index, floors, blocks, asks, reaching, coder, "coalesce(least_score, double('-infinity'))", lists=True), "onebit-survivors"), small
 
 
 def search(
