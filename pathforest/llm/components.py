@@ -2,9 +2,9 @@
 
 Each round hangs the larger neighbours of every node on the least of its neighbourhood
 (large star), then all of its smaller ones (small star), until the links are stars
-whose centres are the least ids. A round is an aggregate and an equi-join on the node,
-so a node with very many links is pre-aggregated and its join can be split by
-the adaptive planner. Every round is written to the shared folder.
+whose centres are the least ids. A round is an aggregate and an equi-join on the node;
+nodes of very many links are pre-aggregated and joined by broadcast, so none brings all of its
+links into one task. Every round is written to the shared folder.
 """
 
 from __future__ import annotations
@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 
 from pathforest.llm.scratch import discard, materialise
 
+#: Nodes of more links are joined by broadcast, unless there are so many links that these nodes may be too many.
+HOT_LINKS, MOST_LINKS = 500, 1_000_000_000
 #: Contraction halves paths each round; this many rounds cover any table that fits a cluster.
 ROUNDS = 60
 
@@ -22,15 +24,25 @@ def _state(links: DataFrame) -> tuple:
     return tuple(links.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
 
 
-def _large_star(links: DataFrame) -> DataFrame:
+def _with_least(links: DataFrame, least: DataFrame, size: int) -> DataFrame:
+    """``links`` joined with ``u, m, n`` on ``u``; the rows of nodes of many links stay where they are."""
+    if not HOT_LINKS < size <= MOST_LINKS:
+        return links.join(least, "u")
+    hot, cold = least.where(F.col("n") > HOT_LINKS), least.where(F.col("n") <= HOT_LINKS)
+    # at most 2 * size / HOT_LINKS rows
+    rest = links.join(F.broadcast(hot.select("u")), "u", "left_anti")
+    return links.join(F.broadcast(hot), "u").unionByName(rest.join(cold, "u"))
+
+
+def _large_star(links: DataFrame, size: int) -> DataFrame:
     both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-    return both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
+    least = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")).select("u", F.least("u", "m").alias("m"), "n")
+    return _with_least(both.where("v > u"), least, size).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
 
 
-def _small_star(links: DataFrame) -> DataFrame:
-    least = links.groupBy("u").agg(F.min("v").alias("m"))
-    moved = links.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v")
+def _small_star(links: DataFrame, size: int) -> DataFrame:
+    least = links.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n"))
+    moved = _with_least(links, least, size).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v")
     return moved.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
 
 
@@ -49,7 +61,7 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     for _ in range(ROUNDS):
         if not state[0]:
             break
-        following = materialise(_small_star(_large_star(current)), "links")
+        following = materialise(_small_star(_large_star(current, state[0]), state[0]), "links")
         discard(current)
         current, before, state = following, state, _state(following)
         if state == before:
