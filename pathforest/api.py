@@ -11,6 +11,7 @@ from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -25,18 +26,23 @@ from pathforest.query.paths import PathQuery
 from pathforest.query.prefix import PrefixTree, build_prefix_tree
 
 METHODS = ("automaton", "focused", "per_query")
+#: Numbers or rows of documents that the focused matcher takes at once.
+LINE = 1 << 16
 #: How bodies are read unless said otherwise.
 READING = {"fmt": "html", "values": "string", "attrs": "drop", "recovery": "nearest"}
 _SCHEMAS = {"matches": schema.MATCHES, "first_match": schema.MATCHES, "counts": schema.COUNTS, "matched_queries": schema.MATCHED, "work": schema.WORK}
 _NODE = pa.list_(pa.struct([("l", pa.int64()), ("r", pa.int64()), ("d", pa.int32())]))
 
 
-def streams_of(events: list, wanted: set | None = None) -> focused.Streams:
-    """Tag streams of one document in memory, no sort: a place is kept at the start tag, its end is patched at the close."""
-    streams: focused.Streams = {}
+def streams_of(events: list, wanted: set | None = None, streams: dict | None = None, base: int = 0) -> dict:
+    """Tag streams of one document in memory, no sort: a place is kept at the start tag, its end is patched at the close.
+
+    ``streams`` and ``base`` append it to those of the documents before, with numbers after ``base``.
+    """
+    streams = {} if streams is None else streams
     open_: list[tuple | None] = []
     depth = 0
-    for number, (kind, label) in enumerate(events, 1):
+    for number, (kind, label) in enumerate(events, base + 1):
         if kind == "E":
             depth -= 1
             held = open_.pop()
@@ -57,6 +63,10 @@ def streams_of(events: list, wanted: set | None = None) -> focused.Streams:
     return streams
 
 
+def as_arrays(streams: dict) -> focused.Streams:
+    return {k: tuple(np.array(c, np.int64) for c in s) for k, s in streams.items()}
+
+
 class _Rows:
     """Collects what sinks hold and cuts it into Arrow batches."""
 
@@ -88,13 +98,28 @@ class _Rows:
         return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(columns, kinds, strict=True)], names=names)
 
 
-def _kernel(method: str, queries: list[PathQuery], share: bool, limit: int | None):
-    tree: PrefixTree = build_prefix_tree(queries, share=share and method != "per_query")
-    if method == "automaton":
-        machine = automaton.compile_automaton(tree)
-        return tree, lambda events, streams, mode: automaton.run_document(machine, events, mode, Work(), limit)
-    runner = focused if method == "focused" else per_query
-    return tree, lambda events, streams, mode: runner.run_document(tree, streams, mode, Work(), limit)
+class _Line:
+    """Documents gathered for one run of the focused matcher."""
+
+    def __init__(self, ready: focused.Focused, wanted: set, mode: str, limit: int | None, rows: _Rows):
+        self.ready, self.wanted, self.mode, self.limit, self.rows = ready, wanted, mode, limit, rows
+        self.reset()
+
+    def reset(self) -> None:
+        self.names, self.bases, self.streams, self.base = [], [], {}, 0
+
+    def add(self, doc_id: int, events: list) -> None:
+        self.names.append(doc_id)
+        self.bases.append(self.base)
+        streams_of(events, self.wanted, self.streams, self.base)
+        self.base += len(events) + 1
+
+    def run(self) -> None:
+        if self.names:
+            line = focused.Line(self.names, self.bases, self.bases)
+            for place, sink in self.ready.answers(line, as_arrays(self.streams), self.mode, self.limit):
+                self.rows.add(self.names[place], sink)
+        self.reset()
 
 
 def match_documents(
@@ -119,16 +144,27 @@ def match_documents(
     queries = list(queries)
     mode = "counts" if output == "work" else output
 
+    tree = build_prefix_tree(queries, share=share and method != "per_query")
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree, kernel = _kernel(method, queries, share, limit)
-        wanted = set(tree.keys())
-        rows = _Rows(output, method)
+        wanted, rows = set(tree.keys()), _Rows(output, method)
+        machine = automaton.compile_automaton(tree) if method == "automaton" else None
+        line = _Line(focused.Focused(tree), wanted, mode, limit, rows) if method == "focused" else None
         for batch in batches:
             for doc_id, body in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 events = list(tag_events(body, **options))
-                rows.add(doc_id, kernel(events, streams_of(events, wanted) if method != "automaton" else None, mode))
+                if line:
+                    line.add(doc_id, events)
+                    if line.base >= LINE:
+                        line.run()
+                elif machine:
+                    rows.add(doc_id, automaton.run_document(machine, events, mode, Work(), limit))
+                else:
+                    rows.add(doc_id, per_query.run_document(tree, streams_of(events, wanted), mode, Work(), limit))
                 if len(rows.rows) >= BATCH:
                     yield rows.batch()
+        if line:
+            line.run()
         yield rows.batch()
 
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(body_col).alias("body"))
@@ -148,37 +184,101 @@ def match_index(
 
     Only rows of the queries' tags are shuffled, to bring a fragment's streams together: a
     document of more than ``fragment`` numbers is matched in as many tasks, each of which also
-    gets the ancestors of its cut and emits the matches that end in it. The automaton needs
-    all nodes. ``limit`` holds for a fragment.
+    gets the ancestors of its cut and emits the matches that end in it. Fragments pass through a task in
+    order; the prefix tree is made ready once a task, and small documents are matched many at once.
+    The automaton needs all nodes. ``limit`` holds for a fragment.
     """
     queries = list(queries)
-    tree = build_prefix_tree(queries)
+    tree = build_prefix_tree(queries, share=share and method != "per_query")
     mode = "counts" if output == "work" else output
     rows = nodes.select("doc_id", "l", "r", "d", "label", "kind")
     if method != "automaton":
         rows = rows.where(of_tags(tree))
 
-    def run(table: pa.Table) -> pa.Table:
-        low = table["frag"][0].as_py() * fragment
-        own = build_prefix_tree(queries, share=share and method != "per_query")
-        columns = {c: table[c].to_pylist() for c in ("l", "r", "d", "label", "kind")}
-        if method == "automaton":
-            placed = zip(columns["l"], columns["r"], columns["label"], columns["kind"], strict=True)
-            sink = automaton.run_nodes(automaton.compile_automaton(own), placed, mode, Work(), limit, low)
-        else:
-            streams: focused.Streams = {}
-            for l, r, d, label, kind in sorted(zip(*columns.values(), strict=True)):  # noqa: E741
-                for column, v in zip(streams.setdefault((kind, label), ([], [], [])), (l, r, d), strict=True):
-                    column.append(v)
-            sink = (focused if method == "focused" else per_query).run_document(own, streams, mode, Work(), limit, low)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         out = _Rows(output, method)
-        out.add(table["doc_id"][0].as_py(), sink)
-        return pa.Table.from_batches([out.batch()])
-
-    found = fragments(rows, fragment).groupBy("doc_id", "frag").applyInArrow(run, _SCHEMAS[output])
+        if method == "focused":
+            ready = focused.Focused(tree)
+        machine = automaton.compile_automaton(tree) if method == "automaton" else None
+        for line, streams in _lines(batches, fragment):
+            if method == "focused":
+                for place, sink in ready.answers(line, streams, mode, limit):
+                    out.add(line.names[place], sink)
+                    if len(out.rows) >= BATCH:
+                        yield out.batch()
+                continue
+            for place, own in _split(line, streams):
+                if machine:
+                    nodes_of = ((l, r, label, kind) for (kind, label), (ls, rs, _) in own.items() for l, r in zip(ls.tolist(), rs.tolist(), strict=True))  # noqa: E741
+                    sink = automaton.run_nodes(machine, nodes_of, mode, Work(), limit, line.lows[place])
+                else:
+                    sink = per_query.run_document(tree, own, mode, Work(), limit, line.lows[place])
+                out.add(line.names[place], sink)
+                if len(out.rows) >= BATCH:
+                    yield out.batch()
+        yield out.batch()
+
+    cut = fragments(rows, fragment).select("doc_id", "frag", "l", "r", "d", "label", "kind")
+    found = cut.repartition("doc_id", "frag").sortWithinPartitions("doc_id", "frag", "l").mapInArrow(run, _SCHEMAS[output])
     return _of_documents(found, output)
 
 
+def _lines(batches: Iterator[pa.RecordBatch], fragment: int) -> Iterator[tuple[focused.Line, focused.Streams]]:
+    """Whole fragments of sorted rows, at least ``LINE`` rows at a time, as streams on one line of numbers."""
+    held: list[pa.RecordBatch] = []
+    size = 0
+    for batch in batches:
+        if batch.num_rows:
+            held.append(batch)
+            size += batch.num_rows
+        if size >= LINE:
+            table = pa.Table.from_batches(held)
+            whole = _starts(table)[-1]
+            if whole:
+                yield _on_a_line(table.slice(0, whole), fragment)
+                held = table.slice(whole).to_batches()
+                size = table.num_rows - whole
+    if size:
+        yield _on_a_line(pa.Table.from_batches(held), fragment)
+
+
+def _starts(table: pa.Table) -> np.ndarray:
+    doc, frag = table["doc_id"].to_numpy(), table["frag"].to_numpy()
+    return np.flatnonzero(np.concatenate(([True], (doc[1:] != doc[:-1]) | (frag[1:] != frag[:-1]))))
+
+
+def _on_a_line(table: pa.Table, fragment: int) -> tuple[focused.Line, focused.Streams]:
+    starts = _starts(table)
+    l, r, d = (table[c].to_numpy().astype(np.int64) for c in ("l", "r", "d"))  # noqa: E741
+    least, room = l[starts], np.maximum.reduceat(r, starts) - l[starts] + 2
+    begins = np.cumsum(room) - room
+    shifts = begins - least
+    shift = np.repeat(shifts, np.diff(np.append(starts, len(l))))
+    named, kinds = table["label"].combine_chunks().dictionary_encode(), table["kind"].combine_chunks().dictionary_encode()
+    code = named.indices.to_numpy().astype(np.int64) * len(kinds.dictionary) + kinds.indices.to_numpy()
+    order = np.argsort(code, kind="stable")
+    cuts = np.flatnonzero(np.diff(code[order], prepend=-1))
+    names, words = named.dictionary.to_pylist(), kinds.dictionary.to_pylist()
+    streams = {}
+    for at in np.split(order, cuts[1:]):
+        k, w = divmod(int(code[at[0]]), len(words))
+        streams[words[w], names[k]] = (l[at] + shift[at], r[at] + shift[at], d[at])
+    doc, frag = table["doc_id"].to_numpy()[starts], table["frag"].to_numpy()[starts]
+    return focused.Line(doc.tolist(), begins, shifts, (frag * fragment).tolist()), streams
+
+
+def _split(line: focused.Line, streams: focused.Streams) -> Iterator[tuple[int, focused.Streams]]:
+    """The streams of each document by itself, in its own numbers."""
+    cuts = {k: s[0].searchsorted(line.begins) for k, s in streams.items()}
+    for place, shift in enumerate(line.shifts.tolist()):
+        own = {}
+        for k, (l, r, d) in streams.items():  # noqa: E741
+            a, b = cuts[k][place], cuts[k][place + 1] if place + 1 < len(line.names) else len(l)
+            if a < b:
+                own[k] = (l[a:b] - shift, r[a:b] - shift, d[a:b])
+        yield place, own
+
+
 def _of_documents(found: DataFrame, output: str) -> DataFrame:
     """Put the fragments' rows of a document together, for outputs that hold one row a query or document."""
     if output == "matches":

@@ -121,21 +121,37 @@ def is_child(a: str, b: str) -> Column:
     return is_parent(b, a)
 
 
-def check_positions(nodes: DataFrame) -> DataFrame:
-    """Rows that break a rule of positions; empty for a sound index of whole documents.
+def check_positions(nodes: DataFrame, size: int | None = None) -> DataFrame:
+    """``doc_id, l, rule`` for each breach of a rule of positions; empty for a sound index of whole documents.
 
-    Rules: ``l < r`` for elements and ``l = r`` for values; a node ends before every open
-    interval around it does; one more than the parent's depth; one root a document.
+    ``shape``: ``l < r`` for elements (``l = r`` is a leaf of collapsed numbers) and ``l = r`` for values. ``number``: no
+    start is another node's start. ``overlap``: a node ends before every interval that is open where it starts.
+    ``nesting``: the parent exists, contains the node and has one level less. ``root``: a document has one root, at
+    depth 1. A node without a parent number is a root. Documents are cut into fragments, so none has to fit a task.
     """
-    w = Window.partitionBy("doc_id").orderBy("l")
-    earlier = nodes.withColumn("__next_l", F.lead("l").over(w))
-    shape = earlier.where((F.col("kind") == "e") & (F.col("l") > F.col("r")) | (F.col("kind") == "v") & (F.col("l") != F.col("r")))
+    from pathforest.operators.fragments import SIZE, fragments
+
+    size = size or SIZE
+    shape = nodes.where((F.col("l") > F.col("r")) | (F.col("kind") == "v") & (F.col("l") != F.col("r")))
+    twice = nodes.groupBy("doc_id", "l").agg(F.count("*").alias("n")).where("n > 1")
+    # starts and ends of nested intervals pair up like brackets: on each level an end follows its own start.
+    # Of two that cross, both reach the fragment where the first ends, and there the pairing breaks
+    cut = fragments(nodes.where("l < r").select("doc_id", "l", "r"), size)
+    ends_here = F.expr(f"r div {size} = frag")
+    marks = F.filter(F.array(F.struct(F.col("l").alias("at"), F.lit(1).alias("way")), F.when(ends_here, F.struct(F.col("r").alias("at"), F.lit(-1).alias("way")))), lambda x: x.isNotNull())
+    events = cut.select("doc_id", "frag", "l", F.inline(marks))
+    in_order = Window.partitionBy("doc_id", "frag").orderBy("at", "l").rowsBetween(Window.unboundedPreceding, 0)
+    levelled = events.withColumn("level", F.sum("way").over(in_order) + F.when(F.col("way") < 0, 1).otherwise(0))
+    on_level = Window.partitionBy("doc_id", "frag", "level").orderBy("at", "l")
+    overlap = levelled.withColumn("opened", F.lag("l").over(on_level)).where("way < 0 AND NOT opened <=> l")
     parents = nodes.select("doc_id", F.col("l").alias("parent_l"), F.col("r").alias("__r"), F.col("d").alias("__d"))
     joined = nodes.where("parent_l IS NOT NULL").join(parents, ["doc_id", "parent_l"], "left")
     nested = joined.where("__r IS NULL OR __r < r OR parent_l >= l OR __d + 1 != d")
-    roots = nodes.where("parent_l IS NULL AND kind = 'e' AND d != 1")
+    tops = nodes.where("parent_l IS NULL")
+    several = tops.groupBy("doc_id").agg(F.min("l").alias("l"), F.count("*").alias("n")).where("n > 1")
     out = lambda df, rule: df.select("doc_id", "l", F.lit(rule).alias("rule"))
-    return out(shape, "shape").unionByName(out(nested, "nesting")).unionByName(out(roots, "root"))
+    found = out(shape, "shape").unionByName(out(twice, "number")).unionByName(out(overlap, "overlap")).unionByName(out(nested, "nesting"))
+    return found.unionByName(out(tops.where("d != 1"), "root")).unionByName(out(several, "root"))
 
 
 def tag_stats(nodes: DataFrame) -> DataFrame:

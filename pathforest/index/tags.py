@@ -27,27 +27,38 @@ def _literal(text: str) -> str:
     return "'" + text.replace("\\", "\\\\").replace("'", "\\'") + "'"
 
 
-def build_tag_index(nodes: DataFrame, path: str, buckets: int = 64, partitions: int | None = None) -> None:
-    """Write nodes ordered by tag, document and start, foldered by a hash of the tag.
+def build_tag_index(nodes: DataFrame, path: str, buckets: int = 64, partitions: int | None = None, labels: Iterable[str] | None = None) -> None:
+    """Write nodes ordered by tag, document and start, foldered by a hash of the tag; of ``labels`` only, where given.
 
     Ranges are cut on (bucket, label, document), so a frequent tag spreads over many files
-    and each file still holds one run of a stream.
+    and each file still holds one run of a stream. The number of folders is written beside the index.
     """
     n = partitions or int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    rows = nodes.withColumn("lb", F.expr(f"cast(pmod(xxhash64(label), {buckets}) as int)"))
+    rows = (nodes if labels is None else nodes.where(F.col("label").isin(sorted(set(labels))))).withColumn("lb", F.expr(f"cast(pmod(xxhash64(label), {buckets}) as int)"))
     (
         rows.repartitionByRange(n, "lb", "label", "doc_id", "l")
         .sortWithinPartitions("lb", "label", "doc_id", "l")
         .write.partitionBy("lb")
         .parquet(path)
     )
+    nodes.sparkSession.createDataFrame([(buckets,)], "buckets int").coalesce(1).write.parquet(_about(path))
+
+
+def _about(path: str) -> str:
+    return f"{path.rstrip('/')}/_about"
 
 
 class TagIndex:
-    """A written index; :meth:`streams` prunes folders by bucket and row groups by label."""
+    """A written index; :meth:`streams` prunes folders by bucket and row groups by label.
+
+    The number of folders is read back from the index; another one given is an error.
+    """
 
-    def __init__(self, spark: SparkSession, path: str, buckets: int = 64):
-        self.spark, self.path, self.buckets = spark, path, buckets
+    def __init__(self, spark: SparkSession, path: str, buckets: int | None = None):
+        self.spark, self.path = spark, path
+        self.buckets = spark.read.schema("buckets int").parquet(_about(path)).first()[0]
+        if buckets not in (None, self.buckets):
+            raise ValueError(f"the index has {self.buckets} buckets, not {buckets}")
 
     def streams(self, keys: Iterable[tuple[str, str]] | None = None) -> DataFrame:
         rows = self.spark.read.parquet(self.path)
@@ -69,7 +80,7 @@ class TagIndex:
         return self.streams().groupBy("label", "kind").agg(F.count("*").alias("n"), F.min("l").alias("min_l"), F.max("l").alias("max_l"))
 
 
-def open_tag_index(spark: SparkSession, path: str, buckets: int = 64) -> TagIndex:
+def open_tag_index(spark: SparkSession, path: str, buckets: int | None = None) -> TagIndex:
     return TagIndex(spark, path, buckets)
 
 

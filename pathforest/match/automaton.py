@@ -31,6 +31,7 @@ class Automaton:
             table[tree.parent[node]].setdefault((step.kind, step.label), []).append(node)
         self.lingers = [bool(t) for t in self.descendant]
         self.inner = [bool(c) for c in tree.children]
+        self.stacks = Stacks(tree)  # empty between documents, which run one after the other
 
 
 def compile_automaton(tree: PrefixTree) -> Automaton:
@@ -53,9 +54,9 @@ def close_numbers(events: list[Event]) -> list[int]:
 class Run:
     """The run-time stack of one document; fed by :meth:`open` and :meth:`close`."""
 
-    def __init__(self, automaton: Automaton, mode: str, work: Work | None = None, limit: int | None = None, low: int = 0):
+    def __init__(self, automaton: Automaton, mode: str, work: Work | None = None, limit: int | None = None, low: int = 0, stacks: Stacks | None = None):
         self.automaton = automaton
-        self.stacks = Stacks(automaton.tree)
+        self.stacks = stacks or Stacks(automaton.tree)
         self.work = work or Work()
         self.sink = Sink(automaton.tree, self.stacks, mode, self.work, limit, low)
         self.frames: list[tuple[list[int], frozenset[int], list[int]]] = [([ROOT], frozenset(), [])]
@@ -96,10 +97,16 @@ class Run:
         for node in self.frames.pop()[2]:
             self.stacks.pop(node)
 
+    def finish(self) -> Sink:
+        """Close what is still open, as after an early end."""
+        while len(self.frames) > 1:
+            self.close()
+        return self.sink
+
 
 def run_document(automaton: Automaton, events: list[Event], mode: str, work: Work | None = None, limit: int | None = None) -> Sink:
     """All events of one document; end numbers are known from a first pass where matches need them."""
-    run = Run(automaton, mode, work, limit)
+    run = Run(automaton, mode, work, limit, stacks=automaton.stacks)
     ends = close_numbers(events) if mode in ("matches", "first_match") else None
     for number, (kind, label) in enumerate(events, 1):
         if kind == START:
@@ -111,12 +118,12 @@ def run_document(automaton: Automaton, events: list[Event], mode: str, work: Wor
             run.close()
         else:
             run.close()
-    return run.sink
+    return run.finish()
 
 
 def run_nodes(automaton: Automaton, nodes: Iterable[tuple], mode: str, work: Work | None = None, limit: int | None = None, low: int = 0) -> Sink:
     """Positioned nodes ``(l, r, label, kind)`` of one document or fragment, each with all its ancestors."""
-    run, open_ends = Run(automaton, mode, work, limit, low), []
+    run, open_ends = Run(automaton, mode, work, limit, low, automaton.stacks), []
     for l, r, label, kind in sorted(nodes):  # noqa: E741
         while open_ends and open_ends[-1] < l:
             open_ends.pop()
@@ -125,7 +132,7 @@ def run_nodes(automaton: Automaton, nodes: Iterable[tuple], mode: str, work: Wor
         open_ends.append(r)
         if run.sink.satisfied:
             break
-    return run.sink
+    return run.finish()
 
 
 def trace_automaton(automaton: Automaton, events: Iterable[Event]) -> list[tuple[str, list[int], list[tuple]]]:

@@ -7,7 +7,7 @@ encode every partial match in space linear in the entries.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 from pathforest.query.prefix import ROOT, PrefixTree
@@ -86,6 +86,13 @@ class Stacks:
         while at and at[-1][1] < l:
             self.pop(node)
 
+    def clear(self, nodes: Iterable[int]) -> None:
+        """Empty the stacks of ``nodes``, before the next document."""
+        for node in nodes:
+            self.at[node].clear()
+            self.pointer[node].clear()
+            self.sums[node].clear()
+
     def expand(self, node: int, position: Position, pointer: int) -> Iterator[tuple[Position, ...]]:
         """Every match that ends in ``position`` at ``node``."""
         parent = self.parent[node]
@@ -110,7 +117,7 @@ class Sink:
         self.low = low  # matches that end before it belong to an earlier fragment
         self.rows: list[tuple] = []
         self.counts: dict[str, int] = {}
-        self.open = {q for a in tree.accepts for q in a}
+        self.seen: set[str] = set()
 
     def accept(self, node: int, position: Position, pointer: int) -> None:
         if position[0] < self.low:
@@ -126,20 +133,20 @@ class Sink:
             for match in self.stacks.expand(node, position, pointer):
                 self.rows += [(q, match) for q in names]
         elif self.mode == "first_match":
-            fresh = [q for q in names if q in self.open]
+            fresh = [q for q in names if q not in self.seen]
             if fresh:
                 match = next(self.stacks.expand(node, position, pointer))
                 self.rows += [(q, match) for q in fresh]
-                self.open.difference_update(fresh)
+                self.seen.update(fresh)
         elif self.mode == "counts":
             for q in names:
                 self.counts[q] = self.counts.get(q, 0) + found
         elif self.mode == "matched_queries":
-            self.open.difference_update(names)
+            self.seen.update(names)
             for q in names:
                 self.counts[q] = 1
 
     @property
     def satisfied(self) -> bool:
         """Nothing more can come: each query of a which-queries mode has matched."""
-        return self.mode in ("matched_queries", "first_match") and not self.open
+        return self.mode in ("matched_queries", "first_match") and len(self.seen) == self.tree.query_count

@@ -23,6 +23,7 @@ class PrefixTree:
     accepts: list[list[str]] = field(default_factory=lambda: [[]])
     children: list[list[int]] = field(default_factory=lambda: [[]])
     query_steps: int = 0
+    query_count: int = 0
 
     def __len__(self) -> int:
         return len(self.parent)
@@ -69,6 +70,7 @@ def build_prefix_tree(queries: Iterable[PathQuery], share: bool = True) -> Prefi
                 known[node, step] = following
             node = following
         tree.accepts[node].append(q.query_id)
+    tree.query_count = len({name for names in tree.accepts for name in names})
     return tree
 
 
