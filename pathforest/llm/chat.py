@@ -51,6 +51,8 @@ class Layout:
     #: rows/list: role, text and position fields; fields: (role, field) pairs in turn order.
     fields: tuple
     list_field: str = ""
+    #: Fields that a record may lack.
+    optional: tuple[str, ...] = ()
 
     @property
     def schema(self) -> T.StructType:
@@ -69,12 +71,14 @@ LAYOUTS = (
         "instruction string, input string, output string",
         "fields",
         (("user", ("instruction", "input")), ("assistant", "output")),
+        optional=("input",),
     ),
     Layout(
         "system_instruction",
         "system string, instruction string, input string, output string",
         "fields",
         (("system", "system"), ("user", ("instruction", "input")), ("assistant", "output")),
+        optional=("input",),
     ),
 )
 
@@ -89,8 +93,8 @@ class UnknownLayout(ValueError):
 def select_layout(df: DataFrame, layouts: tuple[Layout, ...] = LAYOUTS) -> Layout:
     """The mapping whose fingerprint equals that of the same-named columns of ``df``; the widest wins."""
     for layout in sorted(layouts, key=lambda x: (-len(x.schema.fields), x.name)):
-        names = set(layout.schema.fieldNames())
-        if names <= set(df.columns) and fingerprint(df.schema, names) == fingerprint(layout.schema):
+        here = set(layout.schema.fieldNames()) & set(df.columns)
+        if set(layout.schema.fieldNames()) - set(layout.optional) <= here and fingerprint(df.schema, here) == fingerprint(layout.schema, here):
             return layout
     raise UnknownLayout(f"no mapping for the fields {field_paths(df.schema)}")
 
@@ -121,71 +125,97 @@ def canonical_turns(df: DataFrame, id_col: str = "conv_id", layout: Layout | Non
         turn = _turn(F.col(place), _role(F.col(role), False), F.col(text))
         return df.groupBy(F.col(id_col)).agg(F.sort_array(F.collect_list(turn)).alias("turns"))
     if layout.turns == "list":
-        role, text = layout.fields
-        kept = F.filter(F.coalesce(F.col(layout.list_field), F.array().cast(df.schema[layout.list_field].dataType)), lambda m: m.isNotNull())
-        turns = F.transform(kept, _list_turn(role, text))
-        return df.select(F.col(id_col), turns.alias("turns"))
+        return df.select(F.col(id_col), _list_turns(layout, F.col(layout.list_field)).alias("turns"))
+    return df.select(F.col(id_col), _field_turns(layout, lambda name: F.col(name) if name in df.columns else F.lit(None).cast("string")).alias("turns"))
+
+
+def _list_turns(layout: Layout, listed: Column) -> Column:
+    """Turns of a list of messages; null messages are passed over, a null list has no turns."""
+    role, text = layout.fields
+    kept = F.filter(F.coalesce(listed, F.array().cast(layout.schema[layout.list_field].dataType)), lambda m: m.isNotNull())
+    return F.transform(kept, lambda m, i: _turn(i, _role(m[role], True), m[text]))
+
+
+def _field_turns(layout: Layout, field_of) -> Column:
+    """Turns of named fields; several fields of a turn are joined by an empty line, an empty system turn is left out."""
 
     def joined(field) -> Column:
         if isinstance(field, str):
-            return F.col(field)
-        parts = F.array(*[F.when(F.col(x) != "", F.col(x)) for x in field])
+            return field_of(field)
+        parts = F.array(*[F.when(field_of(x) != "", field_of(x)) for x in field])
         return F.array_join(F.array_compact(parts), "\n\n")
 
-    optional = {"system"}
-    turns = F.array(
-        *[
-            F.when(joined(field) != "", _turn(F.lit(i), F.lit(role), joined(field))) if role in optional else _turn(F.lit(i), F.lit(role), joined(field))
-            for i, (role, field) in enumerate(layout.fields)
-        ]
-    )
-    return df.select(F.col(id_col), F.array_compact(turns).alias("turns"))
+    turns = [(role, joined(field), _turn(F.lit(i), F.lit(role), joined(field))) for i, (role, field) in enumerate(layout.fields)]
+    return F.array_compact(F.array(*[F.when(text != "", turn) if role == "system" else turn for role, text, turn in turns]))
+
+
+def _known_paths(layouts: tuple[Layout, ...]) -> list[tuple[str, str]]:
+    """Top field and inner field (or none) of every path that a mapping reads."""
+    return sorted({(f.name, inner) for x in layouts if x.turns != "rows" for f in x.schema.fields for inner in (f.dataType.elementType.fieldNames() if isinstance(f.dataType, T.ArrayType) else ("",))})
 
 
-def json_fingerprint(record: Column) -> Column:
-    """Fingerprint of one JSON record: its keys, and the keys of the first element of array fields."""
-    keys = F.json_object_keys(record)
-    inner = lambda k: F.json_object_keys(F.call_function("get_json_object", record, F.concat(F.lit("$."), k, F.lit("[0]"))))
-    paths = F.transform(F.coalesce(keys, F.array().cast("array<string>")), lambda k: F.concat(k, F.lit("["), F.coalesce(F.array_join(F.array_sort(inner(k)), ","), F.lit("")), F.lit("]")))
-    return F.sha2(F.array_join(F.array_sort(paths), "\n"), 256)
+def _path_hash(paths: list[str]) -> str:
+    return hashlib.sha256("\n".join(sorted(paths)).encode()).hexdigest()
 
 
-def _json_paths(layout: Layout) -> str:
-    def inner(f: T.StructField) -> str:
-        return ",".join(sorted(f.dataType.elementType.fieldNames())) if isinstance(f.dataType, T.ArrayType) else ""
+def _path_text(top: str, inner: str) -> str:
+    return f"{top}[].{inner}:string" if inner else f"{top}:string"
 
-    return "\n".join(sorted(f"{f.name}[{inner(f)}]" for f in layout.schema.fields))
 
+def json_fingerprint(record: Column, layouts: tuple[Layout, ...] = LAYOUTS) -> Column:
+    """Hash of the nested field paths of one JSON record, with the kinds of their values, as far as a mapping reads them.
 
-def _list_turn(role: str, text: str):
-    return lambda m, i: _turn(i, _role(m[role], True), m[text])
+    Other fields don't count. A null is of any kind; an empty list, and null elements of a list, fit any inner
+    fields. Null for text that is no JSON object.
+    """
+    parsed = F.try_parse_json(record)
+    kind = lambda v: F.coalesce(F.schema_of_variant(v), F.lit("absent"))
+    lists = {}
+
+    def inner_kinds(top: str, inner: str) -> Column:
+        listed = lists.setdefault(top, F.try_variant_get(parsed, f"$.{top}", "array<variant>"))
+        full = F.filter(listed, lambda e: kind(e) != "VOID")
+        kinds = F.array_distinct(F.transform(full, lambda e: F.when(kind(F.try_variant_get(e, f"$.{inner}", "variant")).isin("STRING", "VOID"), F.lit("string")).otherwise(F.lit("other"))))
+        return F.when(F.size(kinds) == 0, F.lit("string")).otherwise(F.array_join(F.array_sort(kinds), "|"))
+
+    found = []
+    for top, inner in _known_paths(layouts):
+        value = F.try_variant_get(parsed, f"$.{top}", "variant")
+        own = kind(value)
+        if inner:
+            text = F.when(own.startswith("ARRAY"), F.concat(F.lit(f"{top}[].{inner}:"), inner_kinds(top, inner))).when(~own.isin("absent", "VOID", "STRING"), F.lit(f"{top}[].{inner}:other"))
+        else:
+            text = F.when(own.isin("STRING", "VOID"), F.lit(f"{top}:string")).when(own != "absent", F.lit(f"{top}:other"))
+        found.append(text)
+    paths = F.array_sort(F.array_compact(F.array(*found)))
+    return F.when(kind(parsed).startswith("OBJECT"), F.sha2(F.array_join(paths, "\n"), 256))
+
+
+def _fingerprints(layout: Layout) -> list[str]:
+    """Those of records with all, some or none of the optional fields."""
+    always = [_path_text(t, i) for t, i in _known_paths((layout,)) if t not in layout.optional]
+    out = [always]
+    for name in layout.optional:
+        out += [[*paths, _path_text(name, "")] for paths in out]
+    return [_path_hash(p) for p in out]
 
 
 def turns_from_json(df: DataFrame, id_col: str, json_col: str, layouts: tuple[Layout, ...] = LAYOUTS) -> DataFrame:
     """Canonical turns of records whose layouts differ from row to row.
 
-    Each row's fingerprint picks its mapping; an unknown or malformed record keeps its
-    row with null turns and layout, so callers see it. Rows of turn-per-row layouts
-    can't be completed from one record and count as unknown.
+    Each row's fingerprint picks its mapping, and the turns are those that :func:`canonical_turns` gives for the
+    same fields as columns. Fields that no mapping reads may be there, optional ones may be missing; a value
+    of another kind than text, as an object for a message's content, makes a record unknown. An unknown,
+    malformed or null record keeps its row with null turns and layout, so callers see it. Rows of
+    turn-per-row layouts can't be completed from one record and count as unknown.
     """
-    marked = df.select(F.col(id_col), F.col(json_col).alias("__json"), json_fingerprint(F.col(json_col)).alias("fingerprint"))
-    turns, name = None, None
+    marked = df.select(F.col(id_col), F.col(json_col).alias("__json"), json_fingerprint(F.col(json_col), layouts).alias("fingerprint"))
+    turns, name = F.when(F.lit(False), F.lit(None)), F.when(F.lit(False), F.lit(None))
     for layout in (x for x in layouts if x.turns != "rows"):
-        mark = hashlib.sha256(_json_paths(layout).encode()).hexdigest()
         record = F.from_json("__json", layout.schema)
-        if layout.turns == "list":
-            role, text = layout.fields
-            own = F.transform(record[layout.list_field], _list_turn(role, text))
-        else:
-            own = F.array(
-                *[
-                    _turn(F.lit(i), F.lit(role), record[f] if isinstance(f, str) else F.array_join(F.filter(F.array(*[record[x] for x in f]), lambda x: x != ""), "\n\n"))
-                    for i, (role, f) in enumerate(layout.fields)
-                ]
-            )
-        hit = F.col("fingerprint") == mark
-        turns = F.when(hit, own) if turns is None else turns.when(hit, own)
-        name = F.when(hit, F.lit(layout.name)) if name is None else name.when(hit, F.lit(layout.name))
+        own = _list_turns(layout, record[layout.list_field]) if layout.turns == "list" else _field_turns(layout, lambda f, r=record: r[f])
+        hit = F.col("fingerprint").isin(_fingerprints(layout))
+        turns, name = turns.when(hit, own), name.when(hit, F.lit(layout.name))
     return marked.select(id_col, "fingerprint", name.alias("layout"), turns.alias("turns"))
 
 
@@ -230,7 +260,11 @@ def format_turns(df: DataFrame, id_col: str = "conv_id", trained: tuple[str, ...
 
 
 def read_back(df: DataFrame, id_col: str = "conv_id") -> DataFrame:
-    """``id_col, formatted, turns array<struct<role, text>>, loss_text`` from formatted rows."""
+    """``id_col, formatted, turns array<struct<role, text>>, loss_text`` from formatted rows.
+
+    Text between the last close mark and the end, or before an open mark, was not written by :func:`format_turns`:
+    such rows have null turns and a null loss text, as have null texts.
+    """
     parts = F.filter(F.split("formatted", CLOSE), lambda x: x != "")
     turns = F.transform(
         parts,
@@ -240,4 +274,5 @@ def read_back(df: DataFrame, id_col: str = "conv_id") -> DataFrame:
         ),
     )
     spans = F.transform("loss_spans", lambda s: unescape(F.substr("formatted", (s["start"] + 1).cast("int"), s["length"].cast("int"))))
-    return df.select(id_col, "formatted", turns.alias("turns"), F.array_join(spans, "").alias("loss_text"))
+    whole = (F.col("formatted") == "") | F.endswith("formatted", F.lit(CLOSE)) & F.forall(parts, lambda x: F.startswith(x, F.lit(OPEN)) & F.contains(x, F.lit(MIDDLE)))
+    return df.select(id_col, "formatted", F.when(whole, turns).alias("turns"), F.when(whole, F.array_join(spans, "")).alias("loss_text"))

@@ -22,8 +22,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-#: Labelled documents that the field is fitted on at most, and lines taken from each of them at most.
-SAMPLE_DOCS, SAMPLE_LINES = 2000, 200
+from pathforest.llm.scratch import discard, materialise
+
+#: Labelled documents that the field is fitted on at most, and their lines in all; whole texts are taken up to either.
+SAMPLE_DOCS, SAMPLE_LINES = 2000, 100_000
 STEPS, RATE, DECAY = 200, 0.1, 3e-4
 #: Bytes that are turned into features at once; a longer text is a block of its own.
 BLOCK_BYTES = 1 << 21
@@ -213,11 +215,12 @@ def _logistic(x: np.ndarray, y: np.ndarray) -> tuple[float, float]:
 
 
 def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", sample: int = SAMPLE_DOCS) -> Field:
-    """Fit on at most ``sample`` labelled documents, chosen by a hash of their id.
+    """Fit on at most ``sample`` labelled documents, chosen by a hash of their id, and about ``SAMPLE_LINES`` lines.
 
     Rows of ``labels`` with a null id or label are passed over; of repeated ids the smallest
-    label counts. Only line features reach the driver, at most ``SAMPLE_LINES`` of a document.
-    Without labelled documents, or with one label only, every score is that share.
+    label counts. Documents are taken whole, in the order of the hash, those that no longer fit the bound of lines
+    are passed over. Only line features reach the driver. Without labelled documents, or with one
+    label only, every score is that share.
     """
     chosen = (
         labels.select(F.col(id_col).alias("__id"), F.col(label_col).cast("int").alias("__label"))
@@ -229,13 +232,22 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     )
     # at most ``sample`` rows, so the broadcast is bounded
     marked = docs.select(F.col(id_col).alias("__id"), F.col(text_col).alias("__text")).join(F.broadcast(chosen), "__id")
+    lines = F.length(F.regexp_replace(F.coalesce("__text", F.lit("")), "[^\n]", "")) + 1
+    marked = materialise(marked.select("__id", "__text", "__label", lines.alias("__lines"), F.xxhash64("__id").alias("__turn")), "quality-sample")
+    total, fitting = 0, set()
+    counted = marked.groupBy("__id", "__turn").agg(F.sum("__lines").alias("lines")).orderBy("__turn", "__id").collect()
+    for row in counted:
+        if total + row["lines"] <= SAMPLE_LINES:
+            total += row["lines"]
+            fitting.add(row["__id"])
+    marked = marked.where(F.col("__id").isin(sorted(fitting))) if len(fitting) < len(counted) else marked
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             kept = []
             for text in batch.column(1).to_pylist():
                 features, weight, _ = line_features([text or ""])
-                kept.append((features[:SAMPLE_LINES].tobytes(), weight[:SAMPLE_LINES].tobytes()))
+                kept.append((features.tobytes(), weight.tobytes()))
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), batch.column(2), pa.array([k[0] for k in kept], pa.binary()), pa.array([k[1] for k in kept], pa.binary())],
                 names=["id", "label", "features", "weight"],
@@ -243,6 +255,7 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 
     found = marked.select(F.col("__id").cast("long").alias("id"), "__text", "__label").mapInArrow(run, "id bigint, label int, features binary, weight binary")
     rows = sorted(found.collect(), key=lambda r: (r.id, r.features, r.label))
+    discard(marked)
     labels_of = np.array([int(r.label > 0) for r in rows])
     if len(set(labels_of)) < 2:
         share = float(labels_of.mean()) if len(rows) else 0.5

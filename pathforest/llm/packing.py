@@ -66,7 +66,7 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self._tokenizer = Tokenizer.from_file(path)
-        self._tokenizer.encode_special_tokens = True
+        self._added = sorted({t.content for t in self._tokenizer.get_added_tokens_decoder().values()})
         single = [(c, self._ids(c)) for c in FENCES]
         self._fence, self._fence_id = next(((c, int(ids[0])) for c, ids in single if len(ids) == 1), (None, -1))
         self._known: dict[str, bytes] = {}
@@ -118,6 +118,18 @@ class WordEncoder:
     def encode_column(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts one after the other, and how many each text has; nulls are empty."""
         texts = texts.fill_null("")
+        marked = np.zeros(len(texts), bool)
+        for token in self._added:
+            marked |= pc.match_substring(texts, token, ignore_case=True).to_numpy(zero_copy_only=False)
+        if not marked.any():
+            return self._by_words(texts)
+        ids, counts = self._by_words(pc.if_else(pa.array(marked), "", texts))
+        parts = np.split(ids, np.cumsum(counts)[:-1])
+        for k in np.flatnonzero(marked):
+            parts[k] = self._ids(texts[int(k)].as_py())
+        return np.concatenate(parts), np.array([len(p) for p in parts])
+
+    def _by_words(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         odd = pc.any(pc.match_substring_regex(texts, f"[{''.join(NOT_BLANK)}]")).as_py()
         lists = pc.split_pattern(texts, " ") if odd else pc.utf8_split_whitespace(texts)
         coded = lists.flatten().dictionary_encode()
@@ -188,8 +200,8 @@ def pack(
     ``start`` counts the document's ids before the piece, ``offset`` those of the sequence;
     ``continued`` and ``continues`` mark pieces that a cut precedes or follows. Null and
     empty texts are one ``end_id``. Documents follow each other in the order of the input's
-    partitions and rows; repeated rows and ids are packed as they come. A very long text
-    becomes many pieces. An empty table has none. ``window`` must be positive.
+    partitions and rows; repeated rows and ids, and null ids, are packed as they come. Columns of other names,
+    also those that the result uses, are not read. A very long text becomes many pieces. An empty table has none. ``window`` must be positive.
     """
     if window < 1:
         raise ValueError("window must be positive")

@@ -30,7 +30,6 @@ def tokens_of(texts):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(P.path("word_bpe_49k.json"))
-    t.encode_special_tokens = True
     return [x.ids + [1] for x in t.encode_batch([x or "" for x in texts], add_special_tokens=False)]
 
 
@@ -58,6 +57,15 @@ def test_packing_cuts_one_stream(spark, sf_dir, window):
         assert ends[-1] == window or s == max(stream)
 
 
+def test_packing_keeps_added_tokens(spark):
+    texts = ["hello <|endoftext|> world", "<|ENDOFTEXT|> a", "x<|startoftext|><|endoftext|>", "plain words", None, "<|endoftext|>" * 3000]
+    rows = packing.pack(frame(spark, texts), P.path("word_bpe_49k.json"), window=512).orderBy("doc_id", "start").collect()
+    got = {}
+    for r in rows:
+        got.setdefault(r.doc_id, []).extend(np.frombuffer(bytes(r.ids), "<u4").tolist())
+    assert [got[i] for i in range(len(texts))] == tokens_of(texts) and 49407 in got[0]
+
+
 def test_packing_query_and_empty(spark, sf_dir):
     r = queries.op2_packing(spark, sf_dir).orderBy("doc_id", "start").first()
     text = documents(spark, sf_dir).where(f"doc_id = {r.doc_id}").first().text
@@ -192,6 +200,37 @@ def test_layouts_are_chosen_by_fingerprint(spark):
         chat.select_layout(table.select("conv_id"))
 
 
+def test_json_layouts_agree_with_columns(spark):
+    records = [
+        ('{"messages": [null, {"role": "user", "content": "q", "name": "x"}, {"role": "gpt", "content": null}], "id": 7}', "messages", [("user", "q"), ("assistant", "")]),
+        ('{"messages": []}', "messages", []),
+        ('{"messages": [{"role": "user", "content": {"text": "q"}}]}', None, None),
+        ('{"messages": [{"role": "user", "content": "q"}, {"role": "user", "content": ["q"]}]}', None, None),
+        ('{"messages": "q"}', None, None),
+        ('{"system": "", "instruction": "do", "input": null, "output": "done"}', "system_instruction", [("user", "do"), ("assistant", "done")]),
+        ('{"system": "be", "instruction": "do", "output": "done", "score": [1, 2]}', "system_instruction", [("system", "be"), ("user", "do"), ("assistant", "done")]),
+        ('{"instruction": "do", "output": "done"}', "instruction", [("user", "do"), ("assistant", "done")]),
+        ('{"instruction": "do", "input": "it", "output": "done"}', "instruction", [("user", "do\n\nit"), ("assistant", "done")]),
+        ('{"prompt": 7, "completion": "a"}', None, None),
+        ('{"prompt": "' + "q" * 200000 + '", "completion": "a"}', "prompt_completion", [("user", "q" * 200000), ("assistant", "a")]),
+        ('[1]', None, None), ("", None, None), (None, None, None), ('{"a": 1', None, None),
+    ]
+    df = spark.createDataFrame([(i, r[0]) for i, r in enumerate(records)], "id int, record string")
+    got = {r.id: r for r in chat.turns_from_json(df, "id", "record").collect()}
+    for i, (_, name, turns) in enumerate(records):
+        assert got[i].layout == name, records[i]
+        assert (None if got[i].turns is None else [(t.role, t.text) for t in got[i].turns]) == turns, records[i]
+    fields = spark.createDataFrame([(1, "be", "do", "done")], "conv_id int, system string, instruction string, output string")
+    assert [(t.role, t.text) for t in chat.canonical_turns(fields).first().turns] == [("system", "be"), ("user", "do"), ("assistant", "done")]
+
+
+def test_reading_back_what_was_not_written(spark):
+    rows = spark.createDataFrame([(1, "<turn>user<turn:text>a</turn>\n"), (2, "x"), (3, "<turn>user<turn:text>a</turn>\nrest"), (4, ""), (5, None)], "conv_id int, formatted string")
+    rows = rows.withColumn("loss_spans", F.expr("cast(array() as array<struct<start:bigint,length:bigint>>)"))
+    got = {r.conv_id: r.turns for r in chat.read_back(rows).collect()}
+    assert [(t.role, t.text) for t in got[1]] == [("user", "a")] and got[4] == [] and got[2] is got[3] is got[5] is None
+
+
 def test_chat_plan_is_native(spark, sf_dir):
     plan = queries.op1_chat_format(spark, sf_dir)._jdf.queryExecution().toString()
     assert "Python" not in plan and "Arrow" not in plan
