@@ -1,8 +1,8 @@
 """Secret scan: candidate strings by shape, false positives removed by a random forest.
 
-Candidates are runs of at least 16 token characters anywhere, and whole values of any length and
-punctuation where an assignment or a naming word precedes. Seventeen features describe each: its
-length, class transitions, dictionary coverage, path shape and the words around it.
+Candidates are runs of at least 16 token characters anywhere, whole values of any length and
+punctuation where an assignment or a naming word precedes, and passwords of URLs. Twenty-one features describe each:
+its length, class transitions, dictionary coverage, path shape and the words before and after it.
 The forest is fitted on labelled findings and compiled into one SQL expression, so
 scanning and redaction are a narrow projection of built-in functions: no shuffle,
 no Python on the executors.
@@ -26,14 +26,17 @@ CANDIDATE = r"[A-Za-z0-9+/_.~\-]{16,}={0,2}"
 #: Values with context: quoted ones reach to the quote, bare ones to the end of the word less closing marks.
 _QUOTED, _BARE = r"""(?=[^"'`]*[\p{L}\p{N}])([^"'`]+)""", r"""(?=\S*[\p{L}\p{N}])([^\s"'`=:][^\s"'`]*(?<![,;.)\]}>])|[^\s"'`=:,;.)\]}>])"""
 ASSIGNED_QUOTED, ASSIGNED_BARE = r"""[=:]["'`]""" + _QUOTED, f"(?<=[=:])(?={_BARE})"
+IN_URL = r"://[^\s:/@]*:([^\s/@]+)@"
 WORD_QUOTED, WORD_BARE = r"""^[(\[{<]*["'`]""" + _QUOTED, r"^[(\[{<]*" + _BARE
 #: Findings that the forest is fitted on, and its shape.
-FINDINGS, TREES, DEPTH, SEED = 2400, 15, 6, 7
+FINDINGS, TREES, DEPTH, SEED = 3200, 21, 8, 7
 REDACTED = "[SECRET]"
 
 # Words that name credentials, words that name digests, and common words and word parts.
 KEY_WORDS = "token|secret|key|passw|passwd|pwd|auth|credential|bearer|apikey|access|private"
 DIGEST_WORDS = "commit|sha|md5|checksum|digest|hash|uuid|revision|etag|fingerprint|integrity|build"
+# Prefixes that services publish for the tokens they issue.
+TOKEN_PREFIXES = "ghp_|gho_|ghs_|github_pat_|glpat-|sk_live_|rk_live_|xox[bp]-|AKIA|ASIA|AIza|npm_|pypi-|shpat_|SG\\.|eyJ"
 DICTIONARY = (
     "about after again also back because been before between build cache call check class client code config content "
     "copy core count create data date default delete document down each element error event example field file filter "
@@ -49,7 +52,7 @@ DICTIONARY = (
 
 FEATURES = (
     "length transitions digits capitals vowels dictionary hexadecimal path extension key_near assigned quoted "
-    "digest_near distinct letter_run separators symbols"
+    "digest_near distinct letter_run separators symbols key_after digest_after issued in_url"
 ).split()
 
 
@@ -65,8 +68,8 @@ def _classes(candidate: Column) -> Column:
 
 
 def _features(found: Column) -> Column:
-    """Array of doubles, in the order of ``FEATURES``, of a struct with secret, before, after and near."""
-    c, near = found["secret"], F.lower(found["near"])
+    """Array of doubles, in the order of ``FEATURES``, of a struct with secret, before, after, near and follow."""
+    c, near, follow = found["secret"], F.lower(found["near"]), F.lower(found["follow"])
     small, size = F.lower(c), F.length(c)
     flag = lambda x: F.coalesce(x, F.lit(False)).cast("double")
     runs = F.transform(F.regexp_extract_all(small, F.lit("[a-z]+"), F.lit(0)), lambda x: F.length(x))
@@ -88,17 +91,21 @@ def _features(found: Column) -> Column:
         F.coalesce(F.array_max(runs), F.lit(0)) / size,
         _ratio(c, r"[_.~\-]"),
         _ratio(c, r"[^\p{L}\p{N}+/_.~=\-]"),
+        flag(follow.rlike(rf"({KEY_WORDS})[a-z_]*\b(?!\W*[=:])")),  # not one that names what follows it
+        flag(follow.rlike(DIGEST_WORDS)),
+        flag(c.rlike(f"^({TOKEN_PREFIXES})")),
+        flag(found["before"].rlike("://[^/@]*:$") & found["after"].rlike("^@")),
     )
     return F.array(*[v.cast("double") for v in values])
 
 
 def candidates(text: Column) -> Column:
-    """Array of ``struct<secret, before, after, near>``, in text order; empty for texts without any.
+    """Array of ``struct<secret, before, after, near, follow, at>``, in text order; empty for texts without any.
 
-    ``near`` is the two words before and what precedes the candidate in its own word.
-    A value that is also a run of 16 token characters counts once.
+    ``near`` is the two words before and what precedes the candidate in its own word, ``follow`` what comes after it there and
+    the four words after; ``at`` is the place of its word. A value that is also a run of 16 token characters counts once.
     """
-    empty = F.array().cast("array<struct<secret:string,before:string,after:string,near:string>>")
+    empty = F.array().cast("array<struct<secret:string,before:string,after:string,near:string,follow:string,at:int>>")
     words = F.split(text, r"\s+")
     led = lambda words, i: F.concat_ws(" ", F.get(words, i - 2), F.get(words, i - 1))
     assigned, named, inside = r"[=:][\"'`]?$", f"(?i){KEY_WORDS}", r"[=:]."
@@ -112,7 +119,8 @@ def candidates(text: Column) -> Column:
         whole = F.coalesce(F.nullif(F.regexp_extract(word, WORD_QUOTED, 1), F.lit("")), F.regexp_extract(word, WORD_BARE, 1))
         alone = F.coalesce(F.get(words, i - 1).rlike(assigned), F.lit(False)) | (led(words, i).rlike(named) & ~word.rlike(inside))
         in_word = F.concat(F.regexp_extract_all(word, F.lit(ASSIGNED_QUOTED), F.lit(1)), F.regexp_extract_all(word, F.lit(ASSIGNED_BARE), F.lit(1)))
-        return F.filter(F.concat(F.array(F.when(alone, whole).otherwise(F.lit(""))), in_word), lambda v: v != "")
+        in_url = F.regexp_extract_all(word, F.lit(IN_URL), F.lit(1))
+        return F.array_distinct(F.filter(F.concat(F.array(F.when(alone, whole).otherwise(F.lit(""))), in_word, in_url), lambda v: v != ""))
 
     def of_word(words: Column, i: Column) -> Column:
         word = F.get(words, i)
@@ -120,7 +128,8 @@ def candidates(text: Column) -> Column:
         def context(secret: Column) -> Column:
             before, after = (F.call_function("substring_index", word, secret, F.lit(side)) for side in (1, -1))
             near = F.concat_ws(" ", F.get(words, i - 2), F.get(words, i - 1), before)
-            return F.struct(secret.alias("secret"), before.alias("before"), after.alias("after"), near.alias("near"))
+            follow = F.concat_ws(" ", after, F.get(words, i + 1), F.get(words, i + 2), F.get(words, i + 3), F.get(words, i + 4))
+            return F.struct(secret.alias("secret"), before.alias("before"), after.alias("after"), near.alias("near"), follow.alias("follow"), i.cast("int").alias("at"))
 
         runs = F.regexp_extract_all(word, F.lit(CANDIDATE), F.lit(0))
         return F.transform(F.concat(runs, F.array_except(values(words, i), runs)), context)
@@ -202,7 +211,8 @@ def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, in
         shapes = (
             lambda: some(alnum, 7, 15),
             lambda: some(alnum + "!@#$%^&*?+-_", 8, 20),
-            lambda: word(1, 3).capitalize() + some(string.digits, 1, 4) + pick("!@#$%&*?") + some(alnum, 0, 4),
+            lambda: pick((word(1, 3), word(1, 3).capitalize(), common())) + some(string.digits, 1, 4) + pick("!@#$%&*?") + some(alnum, 0, 4),
+            lambda: pick((word(1, 3), common())) + some(string.digits, 1, 4) + pick("!@#$%&*?") + some(string.ascii_lowercase + string.digits, 1, 4),
             lambda: word(1, 2).capitalize() + some(string.digits, 1, 3) + word(1, 2) + some(string.digits, 1, 3),
             lambda: pick("!@#$%").join((some(alnum, 3, 6), some(alnum, 3, 6), some(alnum, 2, 5))),
             lambda: word(2, 3) + some(string.digits, 2, 4),
@@ -227,7 +237,29 @@ def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, in
             )
         )()
 
+    def issued() -> str:
+        return pick(
+            (
+                lambda: pick(("ghp_", "gho_", "ghs_")) + some(alnum, 36, 36),
+                lambda: "glpat-" + some(alnum + "-_", 20, 20),
+                lambda: pick(("sk_live_", "rk_live_")) + some(alnum, 24, 32),
+                lambda: pick(("AKIA", "ASIA")) + some(string.ascii_uppercase + "234567", 16, 16),
+                lambda: "AIza" + some(alnum + "-_", 35, 35),
+                lambda: "npm_" + some(alnum, 36, 36),
+                lambda: f"xoxb-{some(string.digits, 11, 12)}-{some(string.digits, 11, 12)}-{some(alnum, 24, 24)}",
+                lambda: f"eyJ{some(alnum, 17, 30)}.eyJ{some(alnum, 20, 60)}.{some(alnum + '-_', 30, 43)}",
+            )
+        )()
+
     def positive() -> tuple[str, str]:
+        kind = rng.random()
+        if kind < 0.15:
+            s = issued()
+            return s, pick((s, f"{word()} {s}", f"{s},", f'"{s}"', f"{word()}: {s}"))
+        if kind < 0.25:
+            s = pick((password, lambda: some(alnum, 8, 24)))().replace("@", "!")
+            scheme = pick(("postgres", "postgresql", "mysql", "redis", "mongodb", "amqp", "https", "ftp"))
+            return s, f"{pick(('', '', 'url=', 'DATABASE_URL='))}{scheme}://{word(1, 2)}:{s}@{word()}{pick(('', '.internal', '.com'))}{pick(('', ':5432', ':6379'))}/{word(1, 2)}"
         s, q = pick((secret, password))(), pick(("\"", "'", ""))
         return s, pick(
             (
@@ -238,8 +270,11 @@ def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, in
                 lambda: f'{{"{pick(names)}":"{s}"}}',
                 lambda: f"Authorization: Bearer {s}",
                 lambda: f"{pick(names)} {pick(('', '', 'is ', 'was '))}{q}{s}{q}",
-                lambda: f'{pick(names).upper()}!! = "{s}"',
-                lambda: f'{pick(names)}{pick(("###", "$$$", "|", ""))} = "{s}"{pick(("###", "$$$", "!!", ""))}',
+                lambda: f"{pick(names).upper()} = {q}{s}{q}",
+                lambda: f"--{pick(names)} {s}",
+                lambda: f"{s} {pick(('is', 'was', '#', 'as'))} {pick(('the', 'our', 'my'))} {pick(names)}",
+                lambda: f"{s} {pick(('is', 'as', 'for'))} {pick(('the', 'our', 'an'))} {pick(('access', 'api', 'private', 'secret', 'service'))} {pick(('key', 'token', 'password'))}",
+                lambda: f"{s} ({pick(names)})",
             )
         )()
 
@@ -248,14 +283,17 @@ def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, in
         return pick(
             (
                 lambda: word(7, 11),
-                lambda: word(7, 11).capitalize() + pick((",", ".", "!!", "###", "")),
-                lambda: (word(7, 11) + "!!").upper(),
+                lambda: word(7, 11).capitalize() + pick((",", ".", "!", "")),
+                lambda: word(7, 11).upper() + pick(("", ".", "!")),
                 lambda: "".join(common().capitalize() for _ in range(rng.randint(3, 5))),
                 lambda: "_".join(common() for _ in range(rng.randint(3, 5))),
                 lambda: "-".join(common() for _ in range(rng.randint(3, 5))),
                 lambda: "/" + "/".join(common() for _ in range(rng.randint(3, 5))) + pick((".py", ".txt", ".html", "")),
                 lambda: f"https://www.{word()}.com/" + "/".join(common() for _ in range(2)) + ".html",
                 lambda: f"{pick(('commit', 'sha256', 'sha1:', 'md5sum', 'checksum =', 'digest:', 'revision', 'etag ='))} {some(hexa, 32, 64)}",
+                lambda: f"{some(hexa, 40, 64)} {pick(('is', 'was', '#', 'as'))} {pick(('the', 'our', 'that'))} {pick(('commit', 'checksum', 'sha256 digest', 'revision', 'file', 'fingerprint'))}",
+                lambda: f"{pick(('git', 'see', 'at', 'blob', 'object'))} {some(hexa, 40, 40)}",
+                lambda: f"{pick(('http', 'https', 'ftp'))}://{word()}.com:{rng.randint(80, 9999)}/{common()}/{word()}",
                 lambda: f"uuid {some(hexa, 8, 8)}-{some(hexa, 4, 4)}-{some(hexa, 4, 4)}-{some(hexa, 4, 4)}-{some(hexa, 12, 12)}",
                 lambda: some(string.digits, 16, 20),
                 lambda: pick(("-", "=", "_", ".", "*")) * rng.randint(18, 60),
@@ -281,7 +319,7 @@ def labelled_findings(n: int = FINDINGS, seed: int = SEED) -> list[tuple[str, in
 
     def finding(label: int) -> tuple[str, int, str]:
         held, text = positive() if label else ("", negative())
-        return f"{word()} {word()} {text} {word()}", label, held
+        return f"{word()} {word()} {text} {word()}{pick(('', '', '', f' and {pick(names)} = '))}", label, held
 
     return [finding(i % 2) for i in range(n)]
 
@@ -310,10 +348,17 @@ def default_forest(spark: SparkSession) -> list[Tree]:
 
 
 def with_secrets(docs: DataFrame, forest: list[Tree], text_col: str = "text", threshold: float = 0.5, as_col: str = "__secrets") -> DataFrame:
-    """``docs`` with an array of ``struct<secret, probability>`` whose forest vote reaches ``threshold``."""
-    seen = F.transform(candidates(F.col(text_col)), lambda c: F.struct(c["secret"].alias("secret"), _features(c).alias("f")))
+    """``docs`` with an array of ``struct<secret, probability, at, inside>`` whose forest vote reaches ``threshold``.
+
+    ``at`` is the place of its word and ``inside`` the characters before it in the word. An input column named like the
+    result is replaced.
+    """
+    seen = F.transform(
+        candidates(F.col(text_col)),
+        lambda c: F.struct(c["secret"].alias("secret"), c["at"].alias("at"), F.length(c["before"]).alias("inside"), _features(c).alias("f")),
+    )
     votes = " + ".join(t.sql("x.f") for t in forest)
-    scored = f"transform(__seen, x -> struct(x.secret AS secret, ({votes}) / {len(forest)}D AS probability))"
+    scored = f"transform(__seen, x -> struct(x.secret AS secret, ({votes}) / {len(forest)}D AS probability, x.at AS at, x.inside AS inside))"
     kept = F.filter(F.expr(scored), lambda s: s["probability"] >= threshold)
     return docs.withColumn("__seen", seen).withColumn(as_col, kept).drop("__seen")
 
@@ -321,18 +366,20 @@ def with_secrets(docs: DataFrame, forest: list[Tree], text_col: str = "text", th
 def find_secrets(docs: DataFrame, forest: list[Tree] | None = None, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.5) -> DataFrame:
     """One row for each distinct secret of a document: ``id_col, secret, start, length, probability, occurrences``.
 
-    ``start`` counts code points from 0 to the first occurrence; ``probability`` is the
+    ``start`` counts code points from 0 to the first occurrence that the forest accepts; ``probability`` is the
     highest of the occurrences. Null and empty texts have no findings; texts are
-    scanned whole; repeated rows give repeated findings; other columns are not read.
+    scanned whole, whatever their length; repeated rows and ids give repeated findings; other columns are not read.
     """
     forest = forest or default_forest(docs.sparkSession)
     rows = with_secrets(docs.select(id_col, text_col), forest, text_col, threshold).where(F.size("__secrets") > 0)
     each = rows.select("*", F.explode(F.array_distinct(F.transform("__secrets", lambda s: s["secret"]))).alias("secret"))
     mine = F.filter("__secrets", lambda s: s["secret"] == F.col("secret"))
+    first = F.array_min(F.transform(mine, lambda s: F.struct(s["at"].alias("at"), s["inside"].alias("inside"))))
+    pieces = F.split(text_col, r"(?<=\s)(?=\S)")  # words with the white space after them
     return each.select(
         id_col,
         "secret",
-        (F.call_function("locate", F.col("secret"), F.col(text_col)) - 1).alias("start"),
+        (F.length(F.array_join(F.slice(pieces, F.lit(1), first["at"]), "")) + first["inside"]).alias("start"),
         F.length("secret").alias("length"),
         F.array_max(F.transform(mine, lambda s: s["probability"])).alias("probability"),
         F.size(mine).alias("occurrences"),
