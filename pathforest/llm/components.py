@@ -15,34 +15,37 @@ from pyspark.sql import functions as F
 from pathforest.llm.scratch import discard, materialise
 
 #: Nodes of more links are joined by broadcast, unless there are so many links that these nodes may be too many.
-HOT_LINKS, MOST_LINKS = 500, 1_000_000_000
+HOT_LINKS, MOST_LINKS = 1000, 1_000_000_000
 #: Contraction halves paths each round; this many rounds cover any table that fits a cluster.
 ROUNDS = 60
 
 
-def _state(links: DataFrame) -> tuple:
-    return tuple(links.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
+def _state(links: DataFrame) -> tuple[tuple, bool]:
+    """What tells one round from the next, and whether a node has very many links."""
+    ends = links.select(F.inline(F.array(F.struct(F.col("u").alias("x"), F.xxhash64("u", "v").cast("decimal(38,0)").alias("h")), F.struct(F.col("v").alias("x"), F.lit(None).cast("decimal(38,0)").alias("h")))))
+    row = ends.groupBy("x").agg(F.count("*").alias("n"), F.count("h").alias("c"), F.sum("h").alias("h")).agg(F.sum("c"), F.sum("h"), F.max("n")).first()
+    return (row[0] or 0, row[1]), HOT_LINKS < (row[2] or 0) and (row[0] or 0) <= MOST_LINKS
 
 
-def _with_least(links: DataFrame, least: DataFrame, size: int) -> DataFrame:
-    """``links`` joined with ``u, m, n`` on ``u``; the rows of nodes of many links stay where they are."""
-    if not HOT_LINKS < size <= MOST_LINKS:
-        return links.join(least, "u")
+def _with_least(links: DataFrame, least: DataFrame, skewed: bool) -> DataFrame:
+    """``links`` joined with ``u, m, n`` on ``u``; where skewed, the rows of nodes of many links stay where they are."""
+    if not skewed:
+        return links.join(least.hint("merge"), "u")
     hot, cold = least.where(F.col("n") > HOT_LINKS), least.where(F.col("n") <= HOT_LINKS)
-    # at most 2 * size / HOT_LINKS rows
+    # of L links, at most 2 L / HOT_LINKS rows
     rest = links.join(F.broadcast(hot.select("u")), "u", "left_anti")
-    return links.join(F.broadcast(hot), "u").unionByName(rest.join(cold, "u"))
+    return links.join(F.broadcast(hot), "u").unionByName(rest.join(cold.hint("merge"), "u"))
 
 
-def _large_star(links: DataFrame, size: int) -> DataFrame:
+def _large_star(links: DataFrame, skewed: bool) -> DataFrame:
     both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
     least = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")).select("u", F.least("u", "m").alias("m"), "n")
-    return _with_least(both.where("v > u"), least, size).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
+    return _with_least(both.where("v > u"), least, skewed).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
 
 
-def _small_star(links: DataFrame, size: int) -> DataFrame:
+def _small_star(links: DataFrame, skewed: bool) -> DataFrame:
     least = links.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n"))
-    moved = _with_least(links, least, size).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v")
+    moved = _with_least(links, least, skewed).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v")
     return moved.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
 
 
@@ -57,13 +60,14 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         ends.where("a != b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "links"
     )
     own = ends.where("a = b").select(F.col("a").alias("id"))
-    state = _state(current)
+    state, skewed = _state(current)
     for _ in range(ROUNDS):
         if not state[0]:
             break
-        following = materialise(_small_star(_large_star(current, state[0]), state[0]), "links")
+        following = materialise(_small_star(_large_star(current, skewed), skewed), "links")
         discard(current)
-        current, before, state = following, state, _state(following)
+        before, current = state, following
+        state, skewed = _state(current)
         if state == before:
             break
     else:

@@ -18,7 +18,8 @@ leaves most prefixes without any shingle that another document has.
    links is returned; never the pairs.
 
 Sets travel as packed numpy arrays. Joins back to a group's leader get the groups of very many rows
-by broadcast, so no key carries more rows than ``HOT_ROWS`` into one task.
+by broadcast, so no key carries more rows than ``HOT_ROWS`` into one task; all other joins are by
+shuffle, as their tables grow with the documents.
 """
 
 from __future__ import annotations
@@ -93,12 +94,12 @@ def _look_up(rows: DataFrame, groups: DataFrame, on: list[str]) -> DataFrame:
     hot, cold = groups.where(F.col("rows") > HOT_ROWS).drop("rows"), groups.where(F.col("rows") <= HOT_ROWS).drop("rows")
     few = hot.count()
     if not few:
-        return rows.join(cold, on)
+        return rows.join(cold.hint("merge"), on)
     if few > BROADCAST_IDS:
-        return rows.join(groups.drop("rows"), on)  # AQE splits what is still skewed
+        return rows.join(groups.drop("rows").hint("merge"), on)  # AQE splits what is still skewed
     named = rows.join(F.broadcast(hot), on)
     rest = rows.join(F.broadcast(hot.select(on)), on, "left_anti")
-    return named.unionByName(rest.join(cold, on).select(named.columns))
+    return named.unionByName(rest.join(cold.hint("merge"), on).select(named.columns))
 
 
 def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[int], list[np.ndarray]]]:
@@ -339,7 +340,7 @@ def _dealt(clusters: DataFrame) -> DataFrame:
     whole = clusters.groupBy("component").agg((F.count("*") <= BLOCK_DOCS).alias("few"), (F.sum("n") <= BLOCK_SHINGLES).alias("short"), F.count("*").alias("rows"))
     whole = materialise(whole.select("component", (F.col("few") & F.col("short")).alias("fits"), "rows"), "join-clusters-fit")
     band = F.when(F.col("fits"), F.lit(0)).otherwise(F.floor(F.log("n") / F.log(F.lit(BAND)))).cast("int")
-    placed = _look_up(clusters, whole, ["component"]).withColumn("band", band).drop("fits")
+    placed = materialise(_look_up(clusters, whole, ["component"]).withColumn("band", band).drop("fits"), "join-banded")
     blocks = placed.groupBy("component", "band").agg(
         F.greatest(F.ceil(F.count("*") / BLOCK_DOCS), F.ceil(F.sum("n") / BLOCK_SHINGLES), F.lit(1)).cast("int").alias("blocks"), F.count("*").alias("rows")
     )
@@ -369,7 +370,7 @@ def _verify(docs: DataFrame, clusters: DataFrame, prefixes: DataFrame, id_col: s
 
     sets = rows.mapInArrow(to_sets, "id bigint, n bigint, set binary")
     sketched = prefixes.select("id", "n", "rest", "prefix")
-    shipped = sets.join(sketched, ["id", "n"]).join(_dealt(clusters), "id")
+    shipped = sets.join(sketched.hint("merge"), ["id", "n"]).join(_dealt(clusters).hint("merge"), "id")
 
     def run(group: pa.Table) -> pa.Table:
         same = group["i"][0].as_py() == group["j"][0].as_py()
@@ -438,19 +439,21 @@ def shingle_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     clustered = components(_candidate_links(posts).unionByName(alone)).withColumnRenamed("id", "leader")
     grouped = _look_up(prefixes.select("id", "n", "key"), groups.drop("prefix"), ["n", "key"]).select("id", "n", "leader")
     counted = groups.groupBy("leader").agg(F.sum("rows").alias("rows"))
-    placed = materialise(clustered.join(counted, "leader"), "join-placed")
+    placed = materialise(clustered.join(counted.hint("merge"), "leader"), "join-placed")
     clusters = materialise(_look_up(grouped, placed, ["leader"]).select("id", "n", "leader", "component"), "join-clusters")
     links = materialise(_verify(docs, clusters, prefixes, id_col, text_col), "join-forest")
-    again = members.groupBy("id").agg(F.min("leader").alias("a"), F.max("leader").alias("b"), F.count("*").alias("rows")).where("rows > 1")
-    found = materialise(components(links.unionByName(again.select("a", F.col("id").alias("b"))).unionByName(again.select("b", F.col("id").alias("b2")).toDF("a", "b"))), "join-found")
+    again = materialise(members.groupBy("id").agg(F.collect_set("leader").alias("leaders"), F.count("*").alias("rows")).where("rows > 1"), "join-again")
+    if not again.isEmpty():  # an id links all that its rows lead to
+        links = links.unionByName(again.select(F.explode("leaders").alias("a"), F.col("id").alias("b")))
+    found = materialise(components(links), "join-found")
     # every copy takes its leader's component: again a join on a leader of many rows
-    led = materialise(members.groupBy("leader").agg(F.count("*").alias("rows")).join(found.withColumnRenamed("id", "leader"), "leader", "left").select("leader", "rows", F.coalesce("component", "leader").alias("component")), "join-led")
+    led = materialise(members.groupBy("leader").agg(F.count("*").alias("rows")).join(found.withColumnRenamed("id", "leader").hint("merge"), "leader", "left").select("leader", "rows", F.coalesce("component", "leader").alias("component")), "join-led")
     named = _look_up(members.select("id", "leader"), led, ["leader"]).groupBy("id").agg(F.min("component").alias("component_id"))
-    answer = thin.select("id", F.col("n").alias("n_shingles")).join(named, "id", "left").select(
+    answer = thin.select("id", F.col("n").alias("n_shingles")).join(named.hint("merge"), "id", "left").select(
         F.col("id").alias(id_col), "n_shingles", F.coalesce("component_id", "id").alias("component_id")
     )
     answer = materialise(answer, "join-answer")
-    discard(thin, members, others, prefixes, groups, posts, placed, clusters, links, found, led)
+    discard(thin, members, others, prefixes, groups, posts, placed, clusters, again, found, led)
     return answer
 
 
