@@ -3,49 +3,44 @@
 Each round hangs the larger neighbours of every node on the least of its neighbourhood
 (large star), then all of its smaller ones (small star), until the links are stars
 whose centres are the least ids. A round is an aggregate and an equi-join on the node;
-nodes of very many links are pre-aggregated and joined by broadcast, so none brings all of its
-links into one task. Every round is written to the shared folder.
+the join is salted, so that a node of very many links does not bring all of them into one
+task, and aggregates are partial before their shuffle. Every round is written to the shared folder.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from pathforest.llm.scratch import discard, materialise
+from pathforest.llm.scratch import discard, materialise, measured
 
-#: Nodes of more links are joined by broadcast, unless there are so many links that these nodes may be too many.
-HOT_LINKS, MOST_LINKS = 1000, 1_000_000_000
+#: Parts that the links of a node are dealt into.
+SALTS = 8
 #: Contraction halves paths each round; this many rounds cover any table that fits a cluster.
 ROUNDS = 60
 
 
-def _state(links: DataFrame) -> tuple[tuple, bool]:
-    """What tells one round from the next, and whether a node has very many links."""
-    ends = links.select(F.inline(F.array(F.struct(F.col("u").alias("x"), F.xxhash64("u", "v").cast("decimal(38,0)").alias("h")), F.struct(F.col("v").alias("x"), F.lit(None).cast("decimal(38,0)").alias("h")))))
-    row = ends.groupBy("x").agg(F.count("*").alias("n"), F.count("h").alias("c"), F.sum("h").alias("h")).agg(F.sum("c"), F.sum("h"), F.max("n")).first()
-    return (row[0] or 0, row[1]), HOT_LINKS < (row[2] or 0) and (row[0] or 0) <= MOST_LINKS
+def _state() -> dict[str, Column]:
+    """What tells one round from the next, computed as it is written."""
+    return {"links": F.count("*"), "sum": F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))}
 
 
-def _with_least(links: DataFrame, least: DataFrame, skewed: bool) -> DataFrame:
-    """``links`` joined with ``u, m, n`` on ``u``; where skewed, the rows of nodes of many links stay where they are."""
-    if not skewed:
-        return links.join(least.hint("merge"), "u")
-    hot, cold = least.where(F.col("n") > HOT_LINKS), least.where(F.col("n") <= HOT_LINKS)
-    # of L links, at most 2 L / HOT_LINKS rows
-    rest = links.join(F.broadcast(hot.select("u")), "u", "left_anti")
-    return links.join(F.broadcast(hot), "u").unionByName(rest.join(cold.hint("merge"), "u"))
+def _with_least(links: DataFrame, least: DataFrame) -> DataFrame:
+    """``links`` joined with ``u, m`` on ``u``, each node's links in ``SALTS`` parts."""
+    dealt = links.withColumn("salt", F.expr(f"pmod(xxhash64(v), {SALTS}L)"))
+    spread = least.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
+    return dealt.join(spread.hint("merge"), ["u", "salt"])
 
 
-def _large_star(links: DataFrame, skewed: bool) -> DataFrame:
+def _large_star(links: DataFrame) -> DataFrame:
     both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    least = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")).select("u", F.least("u", "m").alias("m"), "n")
-    return _with_least(both.where("v > u"), least, skewed).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
+    least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
+    return _with_least(both.where("v > u"), least).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
 
 
-def _small_star(links: DataFrame, skewed: bool) -> DataFrame:
-    least = links.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n"))
-    moved = _with_least(links, least, skewed).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v")
+def _small_star(links: DataFrame) -> DataFrame:
+    least = links.groupBy("u").agg(F.min("v").alias("m"))
+    moved = _with_least(links, least).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v")
     return moved.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
 
 
@@ -56,19 +51,15 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     left out. No links give no rows.
     """
     ends = links.select(F.col(a).cast("long").alias("a"), F.col(b).cast("long").alias("b")).dropna()
-    current = materialise(
-        ends.where("a != b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "links"
-    )
+    started = ends.where("a != b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
+    current = materialise(started, "links", **_state())
     own = ends.where("a = b").select(F.col("a").alias("id"))
-    state, skewed = _state(current)
     for _ in range(ROUNDS):
-        if not state[0]:
+        if not measured(current, "links"):
             break
-        following = materialise(_small_star(_large_star(current, skewed), skewed), "links")
-        discard(current)
-        before, current = state, following
-        state, skewed = _state(current)
-        if state == before:
+        before, current = current, materialise(_small_star(_large_star(current)), "links", **_state())
+        discard(before)
+        if all(measured(before, n) == measured(current, n) for n in ("links", "sum")):
             break
     else:
         raise RuntimeError("the contraction has not settled")

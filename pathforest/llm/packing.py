@@ -66,7 +66,9 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self._tokenizer = Tokenizer.from_file(path)
-        self._added = sorted({t.content for t in self._tokenizer.get_added_tokens_decoder().values()})
+        # how added tokens begin, up to the first letter, which may stand in either case
+        added = {t.content for t in self._tokenizer.get_added_tokens_decoder().values()}
+        self._heads = sorted({next(t[:k] for k in range(len(t) + 1) if t[k : k + 1].isalpha() or k == len(t)) for t in added if t})
         single = [(c, self._ids(c)) for c in FENCES]
         self._fence, self._fence_id = next(((c, int(ids[0])) for c, ids in single if len(ids) == 1), (None, -1))
         self._known: dict[str, bytes] = {}
@@ -119,8 +121,8 @@ class WordEncoder:
         """Ids of all texts one after the other, and how many each text has; nulls are empty."""
         texts = texts.fill_null("")
         marked = np.zeros(len(texts), bool)
-        for token in self._added:
-            marked |= pc.match_substring(texts, token, ignore_case=True).to_numpy(zero_copy_only=False)
+        for head in self._heads:
+            marked |= pc.match_substring(texts, head).to_numpy(zero_copy_only=False)
         if not marked.any():
             return self._by_words(texts)
         ids, counts = self._by_words(pc.if_else(pa.array(marked), "", texts))

@@ -10,7 +10,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -27,19 +27,32 @@ def shared_dir(spark: SparkSession) -> str:
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
-def materialise(df: DataFrame, name: str, partition_by: list[str] | None = None) -> DataFrame:
-    """``df`` written once and read back; its schema is kept, so nothing is inferred."""
+def materialise(df: DataFrame, name: str, partition_by: list[str] | None = None, **measures: Column) -> DataFrame:
+    """``df`` written once and read back; its schema is kept, so nothing is inferred.
+
+    ``measures`` are aggregates that the write computes by the way; :func:`measured` returns them.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    writer = df.write.option("compression", "zstd")
+    seen = Observation() if measures else None
+    writer = (df.observe(seen, *[c.alias(n) for n, c in measures.items()]) if measures else df).write.option("compression", "zstd")
     if partition_by:
         writer = writer.partitionBy(*partition_by)
     writer.parquet(path)
     written = spark.read.schema(df.schema).parquet(path)
     written._scratch_path = path
+    if measures:
+        found = seen.get
+        missing = [n for n in measures if n not in found]  # a plan known to be empty is not run
+        written._measured = found | (written.agg(*[measures[n].alias(n) for n in missing]).first().asDict() if missing else {})
     return written
 
 
+def measured(df: DataFrame, name: str):
+    """An aggregate that :func:`materialise` was asked for."""
+    return df._measured[name]
+
+
 def discard(*frames: DataFrame) -> None:
     """Delete tables of :func:`materialise` that nothing reads any more."""
     for df in frames:

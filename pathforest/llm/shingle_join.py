@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathforest.llm.components import components
-from pathforest.llm.scratch import discard, materialise
+from pathforest.llm.scratch import discard, materialise, measured
 from pathforest.llm.shingles import overlap, shingle_sets
 
 #: Similarity as a fraction of whole numbers.
@@ -45,6 +45,16 @@ RANGE_SHINGLES, CHUNK_DOCS, CHUNK_SHINGLES, BLOCK_DOCS, BLOCK_SHINGLES = 1 << 20
 BROADCAST_IDS = 2_000_000
 #: Groups of more rows are joined by broadcast; there are at most a HOT_ROWS-th as many as rows.
 HOT_ROWS = 1000
+
+
+def _grouped(df: DataFrame, name: str) -> DataFrame:
+    return materialise(df, name, hot=F.count_if(F.col("rows") > HOT_ROWS))
+
+
+def _listed(df: DataFrame, name: str) -> DataFrame:
+    return materialise(df, name, n=F.count("*"))
+
+
 #: Sizes of one band differ by a tenth at most; bands further apart than this can't link.
 BAND, BANDS_APART = 1.1, 4
 
@@ -84,17 +94,20 @@ def _sketch(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def _without(docs: DataFrame, ids: DataFrame, id_col: str, how: str = "left_anti") -> DataFrame:
-    """Rows of ``docs`` without (or with) the ids of a written table, broadcast if they are few."""
-    listed = ids.select(F.col("id").alias(id_col)).distinct()
-    return docs.join(F.broadcast(listed) if ids.count() <= BROADCAST_IDS else listed.hint("merge"), id_col, how)
+    """Rows of ``docs`` without (or with) the ids of a table written with its count, broadcast if they are few."""
+    listed = ids.select(F.col("id").alias(id_col))
+    return docs.join(F.broadcast(listed) if measured(ids, "n") <= BROADCAST_IDS else listed.hint("merge"), id_col, how)
 
 
 def _look_up(rows: DataFrame, groups: DataFrame, on: list[str]) -> DataFrame:
-    """``rows`` inner-joined with a written table of groups, whose column ``rows`` counts them; many-row groups by broadcast."""
+    """``rows`` inner-joined with a table of groups, whose column ``rows`` counts them; many-row groups by broadcast.
+
+    The table was written with the number of its many-row groups, ``hot``.
+    """
+    few = measured(groups, "hot")
     hot, cold = groups.where(F.col("rows") > HOT_ROWS).drop("rows"), groups.where(F.col("rows") <= HOT_ROWS).drop("rows")
-    few = hot.count()
     if not few:
-        return rows.join(cold.hint("merge"), on)
+        return rows.join(groups.drop("rows").hint("merge"), on)
     if few > BROADCAST_IDS:
         return rows.join(groups.drop("rows").hint("merge"), on)  # AQE splits what is still skewed
     named = rows.join(F.broadcast(hot), on)
@@ -248,7 +261,7 @@ def _candidate_links(posts: DataFrame) -> DataFrame:
     size_class = F.floor(F.log("n") / F.log(F.lit(OF / NEED)) + 1e-9).cast("int")
     placed = posts.withColumn("home", F.explode(F.array(F.lit(0), F.lit(1)))).withColumn("class", size_class + F.col("home"))
     lists = placed.groupBy("shingle", "class").agg(F.min("id").alias("a"), F.count("*").alias("rows"), F.min("home").alias("first"))
-    lists = materialise(lists.where("rows > 1 AND first = 0").select("shingle", "class", "a", "rows"), "join-lists")
+    lists = _grouped(lists.where("rows > 1 AND first = 0").select("shingle", "class", "a", "rows"), "join-lists")
     return _look_up(placed.select("shingle", "class", "id"), lists, ["shingle", "class"]).where("id != a").select("a", F.col("id").alias("b")).distinct()
 
 
@@ -338,14 +351,14 @@ def _dealt(clusters: DataFrame) -> DataFrame:
     blocks of bands near enough meet; a block meets each earlier one and itself (i >= j).
     """
     whole = clusters.groupBy("component").agg((F.count("*") <= BLOCK_DOCS).alias("few"), (F.sum("n") <= BLOCK_SHINGLES).alias("short"), F.count("*").alias("rows"))
-    whole = materialise(whole.select("component", (F.col("few") & F.col("short")).alias("fits"), "rows"), "join-clusters-fit")
+    whole = _grouped(whole.select("component", (F.col("few") & F.col("short")).alias("fits"), "rows"), "join-clusters-fit")
     band = F.when(F.col("fits"), F.lit(0)).otherwise(F.floor(F.log("n") / F.log(F.lit(BAND)))).cast("int")
     placed = materialise(_look_up(clusters, whole, ["component"]).withColumn("band", band).drop("fits"), "join-banded")
     blocks = placed.groupBy("component", "band").agg(
         F.greatest(F.ceil(F.count("*") / BLOCK_DOCS), F.ceil(F.sum("n") / BLOCK_SHINGLES), F.lit(1)).cast("int").alias("blocks"), F.count("*").alias("rows")
     )
     # a cluster has as many bands as its sizes have steps of a tenth
-    bands = materialise(
+    bands = _grouped(
         blocks.groupBy("component").agg(F.sort_array(F.collect_list(F.struct("band", "blocks"))).alias("bands"), F.sum("rows").alias("rows")), "join-bands"
     )
     near = F.filter("bands", lambda x: F.abs(x["band"] - F.col("band")) <= BANDS_APART)
@@ -358,7 +371,7 @@ def _dealt(clusters: DataFrame) -> DataFrame:
 
 def _verify(docs: DataFrame, clusters: DataFrame, prefixes: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """``a, b``: a spanning forest of the links in each cluster."""
-    listed = clusters.select("id").distinct()
+    listed = _listed(clusters.select("id").distinct(), "join-listed")
     rows = _without(docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")), listed, "id", "left_semi")
 
     def to_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -413,17 +426,17 @@ def shingle_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     links of all of them; repeated texts under other ids are linked. Null ids stay alone.
     An empty table gives no rows; other columns are not read.
     """
-    thin = materialise(_sketch(docs, id_col, text_col), "join-sketch")
+    thin = materialise(_sketch(docs, id_col, text_col), "join-sketch", sent=F.sum("lower"))
     used = thin.where("n > 0 AND id IS NOT NULL")
-    led = materialise(used.groupBy("full").agg(F.min("id").alias("leader"), F.count("*").alias("rows")), "join-equal")
+    led = _grouped(used.groupBy("full").agg(F.min("id").alias("leader"), F.count("*").alias("rows")), "join-equal")
     members = materialise(_look_up(used.select("id", "n", "full"), led, ["full"]).select("id", "n", "leader"), "join-members")
     # ids none of whose rows leads equal sets
     others = members.groupBy("id").agg(F.max(F.col("id") == F.col("leader")).alias("leads")).where("NOT leads")
-    others = materialise(others.select("id"), "join-others")
+    others = _listed(others.select("id"), "join-others")
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).where("id IS NOT NULL")
     leaders = _without(rows, others, "id")
 
-    total = thin.agg(F.sum("lower")).first()[0] or 0
+    total = measured(thin, "sent") or 0
     ranges = max(1, -(-total // RANGE_SHINGLES))
     # written, as rows behind a shuffle have no fixed order and both sides must see the same chunks
     sent = materialise(_sent(leaders, ranges), "join-sent")
@@ -433,21 +446,21 @@ def shingle_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     prefixes = materialise(chosen, "join-prefixes")
     discard(sent)
 
-    groups = materialise(prefixes.groupBy("n", "key").agg(F.min("id").alias("leader"), F.count("*").alias("rows"), F.first("prefix").alias("prefix")), "join-groups")
+    groups = _grouped(prefixes.groupBy("n", "key").agg(F.min("id").alias("leader"), F.count("*").alias("rows"), F.first("prefix").alias("prefix")), "join-groups")
     posts = materialise(groups.select(F.col("leader").alias("id"), "n", "prefix").mapInArrow(_posts, "shingle bigint, id bigint, n bigint"), "join-posts")
     alone = groups.where("rows > 1").select(F.col("leader").alias("a"), F.col("leader").alias("b"))
     clustered = components(_candidate_links(posts).unionByName(alone)).withColumnRenamed("id", "leader")
-    grouped = _look_up(prefixes.select("id", "n", "key"), groups.drop("prefix"), ["n", "key"]).select("id", "n", "leader")
+    grouped = _look_up(prefixes.select("id", "n", "key"), groups, ["n", "key"]).select("id", "n", "leader")
     counted = groups.groupBy("leader").agg(F.sum("rows").alias("rows"))
-    placed = materialise(clustered.join(counted.hint("merge"), "leader"), "join-placed")
+    placed = _grouped(clustered.join(counted.hint("merge"), "leader"), "join-placed")
     clusters = materialise(_look_up(grouped, placed, ["leader"]).select("id", "n", "leader", "component"), "join-clusters")
     links = materialise(_verify(docs, clusters, prefixes, id_col, text_col), "join-forest")
-    again = materialise(members.groupBy("id").agg(F.collect_set("leader").alias("leaders"), F.count("*").alias("rows")).where("rows > 1"), "join-again")
-    if not again.isEmpty():  # an id links all that its rows lead to
+    again = materialise(members.groupBy("id").agg(F.collect_set("leader").alias("leaders"), F.count("*").alias("rows")).where("rows > 1"), "join-again", n=F.count("*"))
+    if measured(again, "n"):  # an id links all that its rows lead to
         links = links.unionByName(again.select(F.explode("leaders").alias("a"), F.col("id").alias("b")))
     found = materialise(components(links), "join-found")
     # every copy takes its leader's component: again a join on a leader of many rows
-    led = materialise(members.groupBy("leader").agg(F.count("*").alias("rows")).join(found.withColumnRenamed("id", "leader").hint("merge"), "leader", "left").select("leader", "rows", F.coalesce("component", "leader").alias("component")), "join-led")
+    led = _grouped(members.groupBy("leader").agg(F.count("*").alias("rows")).join(found.withColumnRenamed("id", "leader").hint("merge"), "leader", "left").select("leader", "rows", F.coalesce("component", "leader").alias("component")), "join-led")
     named = _look_up(members.select("id", "leader"), led, ["leader"]).groupBy("id").agg(F.min("component").alias("component_id"))
     answer = thin.select("id", F.col("n").alias("n_shingles")).join(named.hint("merge"), "id", "left").select(
         F.col("id").alias(id_col), "n_shingles", F.coalesce("component_id", "id").alias("component_id")
@@ -464,19 +477,19 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     that have one; their near copies stay, as do those with null or blank texts.
     """
     found = shingle_components(docs, id_col, text_col)
-    dropped = materialise(found.where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("id")).distinct(), "join-dropped")
+    dropped = _listed(found.where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("id")).distinct(), "join-dropped")
     kept = _without(docs, dropped, id_col)
     counted = docs.groupBy(F.col(id_col).alias("id")).agg(F.count("*").alias("rows"))
-    several = materialise(counted.where("rows > 1 OR id IS NULL"), "join-repeated")
-    if several.isEmpty():
+    several = materialise(counted.where("rows > 1 OR id IS NULL"), "join-repeated", n=F.count("*"), nameless=F.count_if(F.col("id").isNull()))
+    if not measured(several, "n"):
         return kept
-    repeated = several.where("id IS NOT NULL").select("id")
+    repeated = _listed(several.where("id IS NOT NULL").select("id"), "join-twice")
     digest = F.sha2(F.col(text_col), 256)
     named = kept.where(F.col(id_col).isNotNull())
     once = _without(named, repeated, id_col)
     each = _without(named, repeated, id_col, "left_semi").withColumn("__digest", digest).dropDuplicates([id_col, "__digest"]).drop("__digest")
     out = once.unionByName(each)
-    if several.where("id IS NULL").isEmpty():
+    if not measured(several, "nameless"):
         return out
     nameless, blank = kept.where(F.col(id_col).isNull()), ~F.coalesce(F.col(text_col).rlike(r"\S"), F.lit(False))
     alike = nameless.where(~blank).withColumn("__digest", digest).dropDuplicates(["__digest"])

@@ -116,7 +116,7 @@ def test_hot_links_equal_plain_ones(spark, monkeypatch):
     links = [(1, i) for i in range(2, 90)] + [(rng.randrange(100, 200), rng.randrange(100, 200)) for _ in range(60)]
     df = spark.createDataFrame(links, "a bigint, b bigint")
     plain = {r.id: r.component for r in components(df).collect()}
-    monkeypatch.setattr(module, "HOT_LINKS", 10)
+    monkeypatch.setattr(module, "SALTS", 3)
     assert {r.id: r.component for r in components(df).collect()} == plain and plain[89] == 1
 
 
