@@ -15,6 +15,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType
 
 from pathforest import schema
 from pathforest.index.events import tag_events
@@ -136,7 +137,8 @@ def match_documents(
     """Answers over unindexed documents; the index methods build each document's streams in the same task.
 
     ``output``: ``matches``, ``counts``, ``matched_queries``, ``first_match`` or ``work``. ``limit`` raises
-    when a document has more matches; nothing is ever cut silently. Null bodies are empty documents.
+    when a document has more matches; nothing is ever cut silently. Null bodies are empty documents. A body is text, or an
+    array of tokens that columns were turned into (``S`` and a tag, ``V`` and a string, ``E``), which needs no parsing.
     """
     if method not in METHODS or output not in _SCHEMAS:
         raise ValueError(f"method is one of {METHODS}, output of {tuple(_SCHEMAS)}")
@@ -145,6 +147,7 @@ def match_documents(
     mode = "counts" if output == "work" else output
 
     tree = build_prefix_tree(queries, share=share and method != "per_query")
+    spelled = isinstance(docs.schema[body_col].dataType, ArrayType)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         wanted, rows = set(tree.keys()), _Rows(output, method)
@@ -152,7 +155,7 @@ def match_documents(
         line = _Line(focused.Focused(tree), wanted, mode, limit, rows) if method == "focused" else None
         for batch in batches:
             for doc_id, body in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                events = list(tag_events(body, **options))
+                events = [(t[0], t[1:]) for t in body or ()] if spelled else list(tag_events(body, **options))
                 if line:
                     line.add(doc_id, events)
                     if line.base >= LINE:

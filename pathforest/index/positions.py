@@ -140,9 +140,9 @@ def check_positions(nodes: DataFrame, size: int | None = None) -> DataFrame:
     ends_here = F.expr(f"r div {size} = frag")
     marks = F.filter(F.array(F.struct(F.col("l").alias("at"), F.lit(1).alias("way")), F.when(ends_here, F.struct(F.col("r").alias("at"), F.lit(-1).alias("way")))), lambda x: x.isNotNull())
     events = cut.select("doc_id", "frag", "l", F.inline(marks))
-    in_order = Window.partitionBy("doc_id", "frag").orderBy("at", "l").rowsBetween(Window.unboundedPreceding, 0)
+    in_order = Window.partitionBy("doc_id", "frag").orderBy("at", F.desc("way"), "l").rowsBetween(Window.unboundedPreceding, 0)
     levelled = events.withColumn("level", F.sum("way").over(in_order) + F.when(F.col("way") < 0, 1).otherwise(0))
-    on_level = Window.partitionBy("doc_id", "frag", "level").orderBy("at", "l")
+    on_level = Window.partitionBy("doc_id", "frag", "level").orderBy("at", F.desc("way"), "l")
     overlap = levelled.withColumn("opened", F.lag("l").over(on_level)).where("way < 0 AND NOT opened <=> l")
     parents = nodes.select("doc_id", F.col("l").alias("parent_l"), F.col("r").alias("__r"), F.col("d").alias("__d"))
     joined = nodes.where("parent_l IS NOT NULL").join(parents, ["doc_id", "parent_l"], "left")

@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pathforest import api, measures
 from pathforest.index.events import tag_events
 from pathforest.index.positions import check_positions, shred, tag_stats
-from pathforest.index.tags import shred_grouped
+from pathforest.index.tags import TagIndex, build_tag_index, shred_grouped
 from pathforest.match import automaton, native
 from pathforest.operators import fragments
+from pathforest.operators.prefix_sums import shared_dir
 from pathforest.query.generate import random_queries
 from pathforest.query.paths import CHILD, PathQuery, parse_path, parse_paths, queries_to_df
 from pathforest.query.prefix import build_prefix_tree, prefix_tree_df
@@ -180,8 +183,22 @@ def ancestor_join_pages(spark, sf_dir):
     return api.render(api.union_answers(*[native.match_ancestor_join(nodes, q, paths) for q in parse_paths(PAGE_PATHS)]))
 
 
+_built: dict[tuple[str, str], str] = {}
+
+
+def stored_index(spark: SparkSession, sf_dir: str) -> TagIndex:
+    """The pages' tag index, written once an application and table folder, over the tags that the page paths mention."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _built:
+        path = f"{shared_dir(spark)}/pages-index-{uuid.uuid4().hex}"
+        build_tag_index(_page_nodes(spark, sf_dir), path, labels=build_prefix_tree(parse_paths(PAGE_PATHS)).labels())
+        _built[key] = path
+    return TagIndex(spark, _built[key])
+
+
 def focused_pages_materialized(spark, sf_dir):
-    return api.render(api.match_index(_page_nodes(spark, sf_dir), parse_paths(PAGE_PATHS), "focused"))
+    """Answers from an index that is there: the first run writes it, each run reads the streams of its tags."""
+    return api.render(stored_index(spark, sf_dir).match(parse_paths(PAGE_PATHS)))
 
 
 def automaton_pages_from_nodes(spark, sf_dir):
@@ -350,7 +367,7 @@ def event_paths(spark, sf_dir):
     events = families.load(spark, sf_dir, "events")
     types = ["click", "view", "purchase", "signup", "error"]
     paths = [parse_path(f'/event/type/"{t}"', t) for t in types] + [parse_path("/event/props/k", "k")]
-    found = api.match_documents(families.event_bodies(events), paths, "automaton", "matched_queries", fmt="xml")
+    found = api.match_documents(families.event_tokens(events), paths, "automaton", "matched_queries")
     return found.groupBy("query_id").agg(F.count("*").alias("n"))
 
 
