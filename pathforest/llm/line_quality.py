@@ -22,13 +22,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from pathforest.llm.scratch import discard, materialise
+from pathforest.llm.scratch import discard, give_back, materialise
 
 #: Labelled documents that the field is fitted on at most, and their lines in all; whole texts are taken up to either.
 SAMPLE_DOCS, SAMPLE_LINES = 2000, 100_000
 STEPS, RATE, DECAY = 200, 0.1, 3e-4
 #: Bytes that are turned into features at once; a longer text is a block of its own.
-BLOCK_BYTES = 1 << 21
+BLOCK_BYTES = 1 << 19
 
 _CLASSES = ("letter", "capital", "digit", "space", "sentence", "symbol", "bar", "bang", "other")
 
@@ -296,5 +296,6 @@ def score_documents(docs: DataFrame, field: Field, text_col: str = "text", score
             # rounded, as the last digits depend on the texts that share a matrix product
             values = np.round(np.concatenate(scores), 9) if scores else np.zeros(0)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(values, pa.float64())], names=[*names, score_col])
+        give_back()
 
     return kept.mapInArrow(run, schema)

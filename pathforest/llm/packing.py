@@ -20,10 +20,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from pathforest.llm.scratch import materialise
+from pathforest.llm.scratch import give_back, materialise
 
 #: Words that a worker remembers at most; longer words are forgotten after their batch.
-CACHE_ENTRIES = 400_000
+CACHE_ENTRIES = 250_000
 CACHE_LENGTH = 48
 #: Words that are encoded as one text, and such texts that one call of the tokenizer gets at most.
 JOINED_WORDS, CALL_TEXTS = 64, 256
@@ -32,7 +32,7 @@ TAIL = ".,!?;:#$%&*|"
 #: The first of these that is one id stands between words; words that hold it are encoded alone.
 FENCES = "\u00b6\u00a7\u2020\u2021\u00a4\u00ac\u2605\u25cf\u2192\u00ae\u00a9"
 #: Characters of texts whose words are looked up together; a longer text is alone.
-CALL_CHARACTERS = 2_000_000
+CALL_CHARACTERS = 1_500_000
 #: White space for Python but not for the tokenizer.
 NOT_BLANK = ("\x1c", "\x1d", "\x1e", "\x1f")
 
@@ -182,7 +182,7 @@ def tokenise(docs: DataFrame, tokenizer_path: str, end_id: int, id_col: str = "d
                     names=names,
                 )
                 at += int(ends[-1])
-        pa.default_memory_pool().release_unused()
+        give_back()
 
     schema = f"`{id_col}` bigint, part int, local_start bigint, doc_tokens bigint, ids binary"
     return docs.select(id_col, text_col).mapInArrow(run, schema)

@@ -7,9 +7,12 @@ that depend on a partition's number or a row's place stay as they were written.
 
 from __future__ import annotations
 
+import ctypes
+import os
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 
@@ -53,6 +56,14 @@ def measured(df: DataFrame, name: str):
     return df._measured[name]
 
 
+def give_back() -> None:
+    """Return a worker's free memory to the machine at the end of a task, as workers wait for their next one."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None) if os.name == "posix" else None
+    if trim:
+        trim(0)
+
+
 def discard(*frames: DataFrame) -> None:
     """Delete tables of :func:`materialise` that nothing reads any more."""
     for df in frames:

@@ -33,14 +33,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pathforest.llm.components import components
-from pathforest.llm.scratch import discard, materialise, measured
+from pathforest.llm.scratch import discard, give_back, materialise, measured
 from pathforest.llm.shingles import overlap, shingle_sets
 
 #: Similarity as a fraction of whole numbers.
 NEED, OF = 75, 100
 LOWER_HALF = np.uint64(1 << 63)
 #: Shingles of a hash range, documents and shingles of a chunk, documents and shingles of a block.
-RANGE_SHINGLES, CHUNK_DOCS, CHUNK_SHINGLES, BLOCK_DOCS, BLOCK_SHINGLES = 1 << 20, 2000, 1 << 20, 256, 1 << 21
+RANGE_SHINGLES, CHUNK_DOCS, CHUNK_SHINGLES, BLOCK_DOCS, BLOCK_SHINGLES = 1 << 20, 2000, 1 << 20, 256, 1 << 20
 #: A list of ids up to this length is broadcast; a longer one is joined by shuffle.
 BROADCAST_IDS = 2_000_000
 #: Groups of more rows are joined by broadcast; there are at most a HOT_ROWS-th as many as rows.
@@ -88,6 +88,7 @@ def _sketch(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
                 lower.append(_lower(x))
                 full.append(_digest(x.tobytes()))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(lower, pa.int64()), pa.array(full, pa.binary())], names=["id", "n", "lower", "full"])
+        give_back()
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     return rows.mapInArrow(run, "id bigint, n bigint, lower bigint, full binary")
@@ -169,6 +170,7 @@ def _sent(leaders: DataFrame, ranges: int) -> DataFrame:
                 [pa.array(spans, pa.int64()), pa.array([chunk] * len(spans), pa.int64()), pa.array(firsts, pa.int64()), pa.array(blobs, pa.binary())],
                 names=["span", "chunk", "first", "blob"],
             )
+        give_back()
 
     return leaders.mapInArrow(run, "span bigint, chunk bigint, first bigint, blob binary")
 
@@ -380,6 +382,7 @@ def _verify(docs: DataFrame, clusters: DataFrame, prefixes: DataFrame, id_col: s
                 part = batch.slice(begin, 512)
                 found = list(shingle_sets(part.column(1).to_pylist()))
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) for x in found], pa.int64()), pa.array([x.tobytes() for x in found], pa.binary())], names=["id", "n", "set"])
+        give_back()
 
     sets = rows.mapInArrow(to_sets, "id bigint, n bigint, set binary")
     sketched = prefixes.select("id", "n", "rest", "prefix")

@@ -15,7 +15,7 @@ import numpy as np
 
 WORDS = 5
 #: Texts are hashed in blocks of about this many bytes; a longer one is a block of its own.
-BLOCK_BYTES = 1 << 20
+BLOCK_BYTES = 1 << 19
 
 _U = np.uint64
 _rng = np.random.Generator(np.random.PCG64(20240229))
