@@ -7,7 +7,8 @@ from collections.abc import Iterable
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from pathforest.operators.fragments import at_home, fragments
+from pathforest.operators.fragments import SIZE, at_home, fragments
+from pathforest.operators.prefix_sums import written
 from pathforest.query.paths import CHILD, PathQuery
 from pathforest.query.prefix import ROOT, build_prefix_tree
 
@@ -116,10 +117,10 @@ def match_ancestor_join(nodes: DataFrame, query: PathQuery, paths: DataFrame | N
     return out.select(F.lit(query.query_id).alias("query_id"), "doc_id", "nodes")
 
 
-def has_ancestor(nodes: DataFrame, is_member: Column, as_col: str = "has_ancestor", fragment: int | None = None) -> DataFrame:
+def has_ancestor(nodes: DataFrame, is_member: Column, as_col: str = "has_ancestor", fragment: int | None = SIZE) -> DataFrame:
     """Mark nodes that lie inside a member: the running greatest end of earlier members passes their own.
 
-    With ``fragment`` a document is dealt to windows of so many numbers; else one window holds it.
+    A document is dealt to windows of ``fragment`` numbers; without, one window holds it.
     """
     if fragment:
         w = Window.partitionBy("doc_id", "frag").orderBy("l").rangeBetween(Window.unboundedPreceding, -1)
@@ -129,11 +130,12 @@ def has_ancestor(nodes: DataFrame, is_member: Column, as_col: str = "has_ancesto
     return nodes.withColumn(as_col, F.coalesce(F.max(F.when(is_member, F.col("r"))).over(w) > F.col("r"), F.lit(False)))
 
 
-def has_descendant(nodes: DataFrame, is_member: Column, as_col: str = "has_descendant", fragment: int | None = None) -> DataFrame:
+def has_descendant(nodes: DataFrame, is_member: Column, as_col: str = "has_descendant", fragment: int | None = SIZE) -> DataFrame:
     """Mark nodes that contain a member: the next member starts before they end.
 
     The order is turned round, so the frame grows from its start and each row costs the same.
-    With ``fragment`` a node looks in each fragment that it reaches, and its copies are put together.
+    A node looks in each fragment of so many numbers that it reaches, and its copies are put together; without
+    ``fragment``, one window holds a document.
     """
     if fragment:
         w = Window.partitionBy("doc_id", "frag").orderBy(F.desc("l")).rangeBetween(Window.unboundedPreceding, -1)
@@ -145,43 +147,82 @@ def has_descendant(nodes: DataFrame, is_member: Column, as_col: str = "has_desce
     return nodes.withColumn(as_col, F.coalesce(F.min(F.when(is_member, F.col("l"))).over(w) < F.col("r"), F.lit(False)))
 
 
-def no_descendant(nodes: DataFrame, is_member: Column, fragment: int | None = None) -> DataFrame:
+def no_descendant(nodes: DataFrame, is_member: Column, fragment: int | None = SIZE) -> DataFrame:
     return has_descendant(nodes, is_member, "__d", fragment).where(~F.col("__d")).drop("__d")
 
 
-def participants(nodes: DataFrame, queries: Iterable[PathQuery]) -> DataFrame:
+def participants(nodes: DataFrame, queries: Iterable[PathQuery], fragment: int = SIZE) -> DataFrame:
     """Set-at-a-time reduction: nodes that take part in an answer if every edge were a descendant edge.
 
-    Goes down the trie, then up, one window for each edge; all windows share the partitioning
-    by document, so the plan has one exchange. ``kept`` lists the trie nodes a node survives for.
+    Goes down the trie, then up. A level of the trie is one window whatever the number of its nodes: ``alive`` lists the
+    trie nodes that a node may stand for, and a window keeps, for each trie node, the greatest end or the least start
+    of its members. Documents are dealt to fragments, with the ancestors of each cut, and what a node's copies find
+    is put together between the passes. ``kept`` lists the trie nodes a node survives for.
     """
     tree = build_prefix_tree(list(queries))
-    order = sorted(range(1, len(tree)), key=lambda n: len(tree.chain(n)))
-    marked = nodes
-    member = lambda n: F.col(f"__in{n}")
-    for n in order:
-        step, above = tree.step[n], tree.parent[n]
-        own = (F.col("label") == step.label) & (F.col("kind") == step.kind)
-        if above == ROOT:
-            marked = marked.withColumn(f"__in{n}", own)
-        else:
-            marked = has_ancestor(marked, member(above), "__a").withColumn(f"__in{n}", own & F.col("__a")).drop("__a")
-    for n in reversed(order):
-        if tree.children[n]:
-            useful = F.lit(bool(tree.accepts[n]))
-            for c in tree.children[n]:
-                marked = has_descendant(marked, member(c), f"__d{c}")
-                useful = useful | F.col(f"__d{c}")
-            marked = marked.withColumn(f"__in{n}", member(n) & useful)
-    kept = F.array_compact(F.array(*[F.when(member(n), F.lit(n)) for n in order]))
-    return marked.withColumn("kept", kept).where(F.size("kept") > 0).select(*nodes.columns, "kept")
-
-
-def match_semijoin(nodes: DataFrame, queries: list[PathQuery]) -> DataFrame:
-    """Answers of a query set: reduce by :func:`participants`, then join the survivors of each query."""
-    out = None
-    for q in queries:
-        alive = participants(nodes, [q])
-        rows = match_naive(alive, q)
-        out = rows if out is None else out.unionByName(rows)
+    levels: dict[int, list[int]] = {}
+    for n in range(1, len(tree)):
+        levels.setdefault(len(tree.chain(n)), []).append(n)
+    own = lambda n: (F.col("label") == tree.step[n].label) & (F.col("kind") == tree.step[n].kind)
+    none = F.array().cast("array<int>")
+    cut = fragments(nodes, fragment)
+    # down: every ancestor of a row is in its fragment, so no copy has to ask another one
+    before = Window.partitionBy("doc_id", "frag").orderBy("l").rangeBetween(Window.unboundedPreceding, -1)
+    marked = cut.withColumn("__alive", F.array_compact(F.array(*[F.when(own(n), F.lit(n)) for n in levels.get(1, [])])).cast("array<int>") if levels else none)
+    for depth in sorted(levels)[1:]:
+        above = sorted({tree.parent[n] for n in levels[depth]})
+        ends = [F.max(F.when(F.array_contains("__alive", p), F.col("r"))).over(before).alias(f"__e{p}") for p in above]
+        marked = marked.select("*", *ends)
+        found = [F.when(own(n) & (F.col(f"__e{tree.parent[n]}") > F.col("r")), F.lit(n)) for n in levels[depth]]
+        marked = marked.withColumn("__alive", F.concat("__alive", F.array_compact(F.array(*found)))).drop(*[f"__e{p}" for p in above])
+    # up: a copy sees the members in its own fragment; a node keeps what any of its copies sees
+    after = Window.partitionBy("doc_id", "frag").orderBy(F.desc("l")).rangeBetween(Window.unboundedPreceding, -1)
+    marked = marked.where(F.size("__alive") > 0)
+    for depth in sorted(levels, reverse=True)[1:]:
+        inner = [n for n in levels[depth] if tree.children[n]]
+        below = sorted({c for n in inner for c in tree.children[n]})
+        if not below:
+            continue
+        starts = [F.min(F.when(F.array_contains("__alive", c) & at_home(fragment), F.col("l"))).over(after).alias(f"__s{c}") for c in below]
+        marked = marked.select("*", *starts)
+        useless = [F.when(~F.coalesce(_either([F.col(f"__s{c}") < F.col("r") for c in tree.children[n]]), F.lit(False)), F.lit(n)) for n in inner if not tree.accepts[n]]
+        seen = F.array_except("__alive", F.array_compact(F.array(*useless))) if useless else F.col("__alive")
+        marked = marked.withColumn("__alive", seen).drop(*[f"__s{c}" for c in below])
+        # copies of one node agree on what is alive: what one of them sees counts for all
+        copies = Window.partitionBy("doc_id", "l")
+        marked = marked.withColumn("__alive", F.array_distinct(F.flatten(F.collect_set("__alive").over(copies))))
+    rows = marked.where(at_home(fragment) & (F.size("__alive") > 0))
+    return rows.select(*nodes.columns, F.array_sort("__alive").alias("kept"))
+
+
+def _either(conditions: list[Column]) -> Column:
+    out = F.coalesce(conditions[0], F.lit(False))
+    for c in conditions[1:]:
+        out = out | F.coalesce(c, F.lit(False))
     return out
+
+
+def match_semijoin(nodes: DataFrame, queries: Iterable[PathQuery]) -> DataFrame:
+    """Answers of a query set: one reduction by :func:`participants`, then partial answers grown level by level over the trie.
+
+    Survivors of a level are joined with their ancestors, which their root paths name, so a join is on the document and
+    a start. A prefix that several queries share is answered once.
+    """
+    queries = list(queries)
+    tree = build_prefix_tree(queries)
+    spark = nodes.sparkSession
+    alive = written(participants(nodes, queries), "alive")
+    carried = with_ancestors(alive.drop("kept")).join(alive.select("doc_id", "l", "kept"), ["doc_id", "l"])
+    steps = spark.createDataFrame([(n, tree.parent[n], tree.is_child(n)) for n in range(1, len(tree))], "node int, above int, child boolean")
+    placed = carried.select("doc_id", "l", "d", "path", _position().alias("own"), F.explode("kept").alias("node")).join(F.broadcast(steps), "node")
+    placed = written(placed, "alive-paths")
+    first = placed.where((F.col("above") == ROOT) & (~F.col("child") | (F.col("d") == 1))).select("doc_id", "l", "d", "node", F.array("own").alias("nodes"))
+    answers, level = first, first
+    for _ in range(max((len(q.steps) for q in queries), default=1) - 1):
+        up = placed.where(F.col("above") != ROOT).select("doc_id", "node", "above", "child", "own", F.col("l").alias("own_l"), F.col("d").alias("own_d"), F.explode(F.slice("path", F.lit(1), F.size("path") - 1)).alias("up"))
+        up = up.where(~F.col("child") | (F.col("up.d") == F.col("own_d") - 1)).select("doc_id", "node", F.col("above").alias("__n"), F.col("up.l").alias("__l"), "own", "own_l", "own_d")
+        grown = up.join(level.select("doc_id", F.col("node").alias("__n"), F.col("l").alias("__l"), "nodes"), ["doc_id", "__n", "__l"])
+        level = written(grown.select("doc_id", F.col("own_l").alias("l"), F.col("own_d").alias("d"), "node", F.concat("nodes", F.array("own")).alias("nodes")), "answers")
+        answers = answers.unionByName(level)
+    accepting = spark.createDataFrame([(n, q) for n in range(1, len(tree)) for q in tree.accepts[n]], "node int, query_id string")
+    return answers.join(F.broadcast(accepting), "node").select("query_id", "doc_id", "nodes")

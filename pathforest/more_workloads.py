@@ -10,6 +10,7 @@ from pathforest.index.positions import check_positions, is_ancestor, is_parent,
 from pathforest.index.tags import TagIndex
 from pathforest.operators import structure
 from pathforest.operator_workloads import EVENT_PATHS, EVENT_TYPES, _drained, _event_stream
+from pathforest.query.generate import random_queries
 from pathforest.query.paths import parse_path, parse_paths, queries_to_df
 from pathforest.query.prefix import build_prefix_tree, sharing_stats
 from pathforest.streaming import standing
@@ -204,15 +205,40 @@ def document_paths(spark, sf_dir):
     return found.groupBy("query_id").agg(F.sum("n").alias("n"), F.count("*").alias("docs"))
 
 
+UNFOLD_PATHS = {"U1": "/author/paper", "U2": "//paper//author", "U3": "//author//author", "U4": '//paper/author/"1"', "U5": "//author//paper//paper"}
+
+
+def _unfold(method: str):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        found = api.match_documents(families.unfold_tokens(spark, sf_dir), parse_paths(UNFOLD_PATHS), method, "counts")
+        return found.groupBy("query_id").agg(F.sum("n").alias("n"))
+
+    return query
+
+
+def many_queries_rel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A thousand paths on one large document at once: answers of each."""
+    nodes = families.relational_tree(spark, sf_dir, columns=True)
+    return api.match_index(nodes, relational_paths(), "focused", "counts").select("query_id", "n")
+
+
+def relational_paths(n: int = 1000) -> list:
+    chain = ["db", *families.CHAIN]
+    columns = {"region": "r_name", "nation": "n_name", "customer": "c_mktsegment", "orders": "o_orderstatus", "lineitem": "l_returnflag"}
+    paths = [[*chain[: k + 1], *([columns[chain[k]]] if chain[k] in columns else [])] for k in range(len(chain))]
+    return random_queries(n=n, mode="sampled", root_paths=paths, p_desc=0.5)
+
+
 QUERIES = {
     f.__name__: f
     for f in (
         pages_positions_collapsed, pages_values, pages_check_broken, shred_native_conversations, predicates_pages, selective_index_pages, sharing_growth,
         prefix_table_pages, match_paths_pages, match_paths_index, strategy_choices, crossing_examples, trie_labels_all_pages, work_facts_pages,
-        rel_column_stats, rel_numbers, rel_compose_region_orders, stream_dissemination, stream_sessions, document_paths,
+        rel_column_stats, rel_numbers, rel_compose_region_orders, stream_dissemination, stream_sessions, document_paths, many_queries_rel,
     )
 } | {
     "rel_value_predicate": _rel_values("focused"), "rel_value_predicate_automaton": _rel_values("automaton"), "rel_value_predicate_per_query": _rel_values("per_query"),
+    "focused_unfold": _unfold("focused"), "automaton_unfold": _unfold("automaton"),
     "dissemination_events": _dissemination("automaton"), "dissemination_events_focused": _dissemination("focused"),
 }
 
@@ -257,7 +283,25 @@ def _prefixes(paths: dict[str, str]) -> str:
     return f"(VALUES {', '.join(rows)}) AS p(query_id, prefix, label, depth, steps)"
 
 
+_UNFOLD_SQL = (
+    "WITH e AS (SELECT DISTINCT l_suppkey AS a, l_orderkey AS p FROM lineitem), c AS (SELECT x.a, y.a AS b FROM e x JOIN e y ON x.p = y.p AND x.a <> y.a) "
+    "SELECT 'U1' AS query_id, count(*) AS n FROM e HAVING count(*) > 0 UNION ALL SELECT 'U2', count(*) FROM c HAVING count(*) > 0 "
+    "UNION ALL SELECT 'U3', count(*) FROM c HAVING count(*) > 0 UNION ALL SELECT 'U4', count(*) FROM c WHERE b = 1 HAVING count(*) > 0"
+)
+_SIZES_SQL = (
+    "WITH o AS (SELECT count(*) AS n FROM orders), t AS (SELECT d, least((CAST(1 AS BIGINT) << d) - 1, n) AS tags FROM o, (SELECT unnest([10, 12, 14, 16]) AS d)), "
+    "li AS (SELECT l_orderkey, count(*) AS k FROM lineitem GROUP BY 1), cu AS (SELECT c_custkey, c_nationkey, 1 + count(o_orderkey) + coalesce(sum(k), 0) AS s "
+    "FROM customer LEFT JOIN orders ON o_custkey = c_custkey LEFT JOIN li ON l_orderkey = o_orderkey GROUP BY ALL), "
+    "na AS (SELECT n_nationkey, n_regionkey, 1 + coalesce(sum(s), 0) AS s FROM nation LEFT JOIN cu ON c_nationkey = n_nationkey GROUP BY ALL), "
+    "re AS (SELECT r_regionkey, 1 + coalesce(sum(s), 0) AS s FROM region LEFT JOIN na ON n_regionkey = r_regionkey GROUP BY ALL) "
+    "SELECT 'random' AS family, 'depth ' || d AS size, tags FROM t WHERE tags > coalesce((SELECT max(u.tags) FROM t u WHERE u.d < t.d), 0) "
+    "UNION ALL SELECT 'relational', 'customer', CAST(max(s) AS BIGINT) FROM cu JOIN nation ON c_nationkey = n_nationkey UNION ALL SELECT 'relational', 'nation', CAST(max(s) AS BIGINT) FROM na "
+    "UNION ALL SELECT 'relational', 'region', CAST(max(s) AS BIGINT) FROM re UNION ALL SELECT 'relational', 'db', CAST(1 + sum(s) AS BIGINT) FROM re"
+)
 ORACLE_SQL = {
+    "focused_unfold": _UNFOLD_SQL,
+    "automaton_unfold": _UNFOLD_SQL,
+    "experiment_sizes": _SIZES_SQL,
     "pages_positions_collapsed": pages_sql(
         "SELECT doc_id, l - before AS l, CASE WHEN leaf THEN l - before ELSE r - inside END AS r, d, label FROM ("
         "SELECT n.*, n.r = n.l + 1 AS leaf, (SELECT count(*) FROM nodes x WHERE x.doc_id = n.doc_id AND x.r = x.l + 1 AND x.r < n.l) AS before, "

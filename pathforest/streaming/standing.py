@@ -39,6 +39,10 @@ def stream_match(bodies: DataFrame, queries: Iterable[PathQuery], output: str =
     return api.match_documents(bodies, queries, method, output, **reading)
 
 
+#: Tags of one document that may wait for an earlier one; more are an error, as a tag must be missing.
+MOST_EARLY = 1_000_000
+
+
 class _Document:
     """One open document: the automaton's run, tags that came too early, and the next number awaited."""
 
@@ -55,6 +59,8 @@ class _Document:
     def feed(self, seq: int, kind: str, label: str) -> None:
         if seq >= self.number:  # an earlier number has been seen: a repeated delivery
             self.early[seq] = (kind, label)
+            if len(self.early) > MOST_EARLY:
+                raise RuntimeError(f"tag {self.number} has not come, and {MOST_EARLY} later ones wait for it")
         while self.number in self.early:
             kind, label = self.early.pop(self.number)
             if kind == "E":

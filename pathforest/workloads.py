@@ -351,8 +351,8 @@ def random_counts_all(method: str):
 
 
 def unfold_nodes(spark, sf_dir):
-    """Elements of the author-paper unfolding by start and depth."""
-    return families.unfold_tree(spark, sf_dir, 3, starts=10).groupBy("start", "depth").agg(F.count("*").alias("n"))
+    """Elements of the author-paper unfolding of every author, by start and depth, to the coauthors."""
+    return families.unfold_tree(spark, sf_dir, 3).groupBy("start", "depth").agg(F.count("*").alias("n"))
 
 
 def conversation_paths(spark, sf_dir):
@@ -479,7 +479,11 @@ ORACLE_SQL = {
     "pages_parents": pages_sql("SELECT doc_id, l, parent_l FROM nodes"),
     "pages_tag_stats": pages_sql("SELECT label, count(*) AS n, count(DISTINCT doc_id) AS docs, min(d) AS min_d, max(d) AS max_d FROM nodes GROUP BY label"),
     "pages_tag_index": pages_sql("SELECT doc_id, label, count(*) AS n, CAST(sum(l) AS BIGINT) AS sum_l, CAST(sum(r) AS BIGINT) AS sum_r FROM nodes GROUP BY ALL"),
-    "pages_check": "SELECT CAST(NULL AS BIGINT) AS doc_id, CAST(NULL AS BIGINT) AS l, CAST(NULL AS VARCHAR) AS rule WHERE false",
+    "pages_check": pages_sql(
+        "SELECT a.doc_id, a.l, 'overlap' AS rule FROM nodes a JOIN nodes b ON a.doc_id = b.doc_id AND a.l < b.l AND b.l <= a.r AND a.r < b.r UNION ALL SELECT doc_id, l, 'shape' FROM nodes WHERE l > r "
+        "UNION ALL SELECT doc_id, l, 'number' FROM nodes GROUP BY ALL HAVING count(*) > 1 UNION ALL SELECT n.doc_id, n.l, 'nesting' FROM nodes n LEFT JOIN nodes p ON p.doc_id = n.doc_id AND p.l = n.parent_l "
+        "WHERE n.parent_l IS NOT NULL AND (p.l IS NULL OR p.r < n.r OR p.d + 1 <> n.d) UNION ALL SELECT doc_id, min(l), 'root' FROM nodes WHERE parent_l IS NULL GROUP BY 1 HAVING count(*) > 1"
+    ),
     **{
         n: _ALL
         for n in (
@@ -533,9 +537,9 @@ ORACLE_SQL = {
       SELECT 2 * i + b, l + 1 + b * 2 * (CAST(2 ** (10 - d) AS BIGINT) - 1), d + 1 FROM p, (SELECT unnest([0, 1]) AS b) WHERE d < 10)
       SELECT p.i, p.l, p.l + 2 * (CAST(2 ** (11 - p.d) AS BIGINT) - 1) - 1 AS r, p.d, CASE WHEN p.d = 10 THEN 't' || (key % 250) ELSE 'i' || (key % 25) END AS label
       FROM p JOIN heap ON heap.i = p.i""",
-    "unfold_nodes": """WITH e AS (SELECT DISTINCT l_suppkey AS a, l_orderkey AS p FROM lineitem), s AS (SELECT DISTINCT a FROM e WHERE a < 10)
-      SELECT a AS start, 1 AS depth, count(*) AS n FROM s GROUP BY a UNION ALL SELECT a, 2, count(*) FROM e WHERE a < 10 GROUP BY a
-      UNION ALL SELECT x.a, 3, count(*) FROM e x JOIN e y ON x.p = y.p AND x.a <> y.a WHERE x.a < 10 GROUP BY x.a""",
+    "unfold_nodes": """WITH e AS (SELECT DISTINCT l_suppkey AS a, l_orderkey AS p FROM lineitem), s AS (SELECT DISTINCT a FROM e)
+      SELECT a AS start, 1 AS depth, count(*) AS n FROM s GROUP BY a UNION ALL SELECT a, 2, count(*) FROM e GROUP BY a
+      UNION ALL SELECT x.a, 3, count(*) FROM e x JOIN e y ON x.p = y.p AND x.a <> y.a GROUP BY x.a""",
     "conversation_paths": "SELECT role AS query_id, count(*) AS n, count(DISTINCT conv_id) AS docs FROM conversations WHERE role IN ('user', 'assistant', 'system') GROUP BY role",
     "event_paths": "SELECT event_type AS query_id, count(*) AS n FROM events WHERE event_type IN ('click', 'view', 'purchase', 'signup', 'error') GROUP BY 1 UNION ALL SELECT 'k', count(*) FROM events WHERE json_extract(props, '$.k') IS NOT NULL HAVING count(*) > 0",
     "prefix_tree_example": _EXAMPLE.format(

@@ -5,7 +5,7 @@ import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
-from pathforest import experiments, operator_workloads, workloads
+from pathforest import experiments, more_workloads, operator_workloads, workloads
 from pathforest.functions import columns, udfs
 from pathforest.index.positions import shred
 from pathforest.operators import answers, structure
@@ -14,8 +14,8 @@ from pathforest.query.prefix import build_prefix_tree
 from pathforest.sources import files
 from pathforest.streaming import standing
 
-SQL = workloads.ORACLE_SQL | operator_workloads.ORACLE_SQL
-QUERIES = workloads.QUERIES | operator_workloads.QUERIES
+SQL = workloads.ORACLE_SQL | operator_workloads.ORACLE_SQL | more_workloads.ORACLE_SQL
+QUERIES = workloads.QUERIES | operator_workloads.QUERIES | more_workloads.QUERIES
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
@@ -48,9 +48,14 @@ def test_approximate_counts_are_near(spark, sf_dir):
 
 
 def test_experiments_reproduce_the_trend(spark, sf_dir):
-    rows = {r.queries: r for r in experiments.QUERIES["sweep_random"](spark, sf_dir).collect()}
-    assert rows[1].ratio > rows[100].ratio and rows[1].ratio > 1
-    assert all(r.ratio_with_index < r.ratio for r in rows.values())
+    found = experiments.QUERIES["sweep_random"](spark, sf_dir).collect()
+    sizes = sorted({r.tags for r in found})
+    rows = {(r.tags, r.queries): r for r in found}
+    large = sizes[-1]
+    assert rows[large, 1].ratio > 3 > 1 > rows[large, 25_000].ratio  # few queries favour the index, many navigation
+    assert rows[large, 1].ratio > rows[large, 500].ratio > rows[large, 25_000].ratio
+    assert all(r.ratio_with_index <= r.ratio and r.read <= r.elements * 25_000 for r in found)
+    assert rows[large, 1].per_query_ratio < 5 and rows[large, 1000].per_query_ratio > rows[large, 1].per_query_ratio
     work = {(r.method, r.queries): r for r in experiments.work_sweep_pages(spark, sf_dir).collect()}
     assert work["focused", 1].read <= work["per_query", 1].read <= work["automaton", 1].read
     assert len({work[m, 100].matches for m in ("focused", "per_query", "automaton")}) == 1
