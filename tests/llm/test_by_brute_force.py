@@ -303,3 +303,28 @@ def test_added_tokens_in_a_batch():
     encoder = packing.WordEncoder(P.path("word_bpe_49k.json"))
     ids, counts = encoder.encode_column(pa.array(["a <|endoftext|>", None, "b", "<|startoftext|>"]))
     assert counts.tolist() == [2, 0, 1, 1] and ids[1] == 49407
+
+
+# ---------------------------------------------------------------- pipeline
+
+
+def test_pipeline_stages_on_odd_rows(spark, sf_dir):
+    import corpus_pipeline
+
+    good = " ".join(r.text for r in spark.read.parquet(f"{sf_dir}/documents.parquet").where("lang = 'en'").orderBy("doc_id").limit(3).collect())
+    secret = good + ' token = "0123456789abcdef0123456789abcdef01234567" end'
+    rows = [(1, good), (1, good), (2, good.upper()), (3, None), (4, ""), (None, good), (5, secret), (6, "x " * 200000), (7, "a few words"), (7, "other words here")]
+    docs = texts(spark, rows, lang="en", source="s", n_chars=1, score="x", secret="y", ids="z").withColumn("n_chars", F.length("text").cast("long"))
+    kept = corpus_pipeline.quality(spark, docs, sf_dir)
+    assert kept.columns == list(corpus_pipeline.COLUMNS) and 0 < kept.count() <= len(rows)
+    alone = corpus_pipeline.near_duplicates(spark, docs, sf_dir)
+    left = sorted(((r.doc_id, r.text) for r in alone.collect()), key=str)
+    assert (1, good) in left and left.count((1, good)) == 1 and (2, good.upper()) not in left and (None, good) not in left
+    assert {(3, None), (4, ""), (7, "a few words"), (7, "other words here")} <= set(left)
+    clean = {r.doc_id: r for r in corpus_pipeline.secrets(spark, docs, sf_dir).collect()}
+    assert clean[5].text == secret.replace("0123456789abcdef0123456789abcdef01234567", "[SECRET]") and clean[5].n_chars == len(clean[5].text)
+    assert clean[3].text is None and clean[4].text == "" and clean[6].text == rows[7][1]
+    pieces = corpus_pipeline.pack(spark, docs, sf_dir)
+    assert pieces.agg(F.count_if(F.col("start") == 0)).first()[0] == len(rows)
+    for _, stage in corpus_pipeline.STAGES:
+        assert stage(spark, docs.limit(0), sf_dir).count() == 0
