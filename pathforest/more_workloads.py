@@ -349,6 +349,10 @@ ORACLE_SQL = {
     "dissemination_events": _STANDING_SQL,
     "dissemination_events_focused": _STANDING_SQL,
     "stream_dissemination": _STANDING_SQL,
+    "stream_sessions": "WITH e AS (SELECT *, coalesce(ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) >= INTERVAL 1 HOUR, true) AS fresh FROM events), "
+    "s AS (SELECT *, sum(CAST(fresh AS INTEGER)) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS session FROM e), "
+    "g AS (SELECT user_id, session, count(*) AS n, count(*) FILTER (event_type = 'purchase') AS p FROM s GROUP BY ALL HAVING max(ts) + INTERVAL 2 HOURS <= (SELECT max(ts) FROM events)) "
+    "SELECT 'event' AS query_id, count(*) AS sessions, CAST(sum(n) AS BIGINT) AS n FROM g HAVING count(*) > 0 UNION ALL SELECT 'purchase', count(*), CAST(sum(p) AS BIGINT) FROM g WHERE p > 0 HAVING count(*) > 0",
     "document_paths": "SELECT lang AS query_id, count(*) AS n, count(*) AS docs FROM documents WHERE lang IN ('de', 'en', 'es', 'fr') GROUP BY 1 "
     "UNION ALL SELECT 'line', CAST(sum(len(string_split(coalesce(text, ''), chr(10)))) AS BIGINT), count(*) FROM documents HAVING count(*) > 0",
 }

@@ -353,7 +353,9 @@ _ORDERS = "(SELECT r_name AS region, n_name AS nation, o_orderstatus AS status F
 _INSIDE = "b.doc_id = a.doc_id AND a.l < b.l AND b.r < a.r"
 _CLEAN = r"regexp_replace(html, '(?s)<!--.*?-->|<![^>]*>|<\?.*?\?>', '', 'g')"
 
+_TRIE = ", ".join(f"({n}, '{x.label}')" for n, x in enumerate(build_prefix_tree(parse_paths(RECURSIVE_PATHS)).step) if x)
 ORACLE_SQL = {
+    "trie_labels_pages": pages_sql(f"SELECT label, trie_node, count(*) AS n FROM nodes JOIN (VALUES {_TRIE}) AS t(trie_node, label) USING (label) GROUP BY ALL"),
     "focused_pages_fragments": _ALL,
     "tag_index_pages": _ALL,
     "common_matches_pages": _ALL,
