@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pathforest.match.native import with_ancestors
+from pathforest.operators.fragments import SIZE
 from pathforest.query.paths import VALUE
 from pathforest.query.prefix import PrefixTree
 
@@ -70,10 +71,26 @@ def with_label_path(nodes: DataFrame) -> DataFrame:
     return with_ancestors(nodes).select("doc_id", "l", "r", "d", "label", "kind", text.alias("label_path"))
 
 
-def with_order(nodes: DataFrame) -> DataFrame:
+def _place(nodes: DataFrame, keys: list[str], as_col: str, size: int) -> DataFrame:
+    """Rank by start among the rows of equal keys: inside each run of ``size`` numbers, and by the counts of the runs before.
+
+    So no document, and no element of very many children, has to fit one window; the counts have a row a run.
+    """
+    placed = nodes.withColumn("__run", F.expr(f"l div {size}"))
+    counts = placed.groupBy(*keys, "__run").agg(F.count("*").alias("__n"))
+    before = Window.partitionBy(*keys).orderBy("__run").rowsBetween(Window.unboundedPreceding, -1)
+    counts = counts.select(*[F.col(k).alias(f"__k{i}") for i, k in enumerate(keys)], F.col("__run").alias("__r"), F.coalesce(F.sum("__n").over(before), F.lit(0)).alias("__before"))
+    same = F.col("__run") == F.col("__r")
+    for i, k in enumerate(keys):
+        same = same & F.col(k).eqNullSafe(F.col(f"__k{i}"))  # a root has no parent
+    own = F.row_number().over(Window.partitionBy(*keys, "__run").orderBy("l"))
+    ranked = placed.withColumn("__own", own).join(counts, same)
+    return ranked.withColumn(as_col, (F.col("__before") + F.col("__own")).cast("int")).select(*nodes.columns, as_col)
+
+
+def with_order(nodes: DataFrame, fragment: int = SIZE) -> DataFrame:
     """Each node with ``preorder`` in its document and ``sibling`` among its parent's children, both from 1."""
-    inside = Window.partitionBy("doc_id").orderBy("l")
-    return nodes.withColumn("preorder", F.row_number().over(inside)).withColumn("sibling", F.row_number().over(Window.partitionBy("doc_id", "parent_l").orderBy("l")))
+    return _place(_place(nodes, ["doc_id"], "preorder", fragment), ["doc_id", "parent_l"], "sibling", fragment)
 
 
 def in_document_order(nodes: DataFrame) -> DataFrame:

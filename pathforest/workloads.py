@@ -256,10 +256,11 @@ def desc_antijoin(spark, sf_dir):
 
 def nearest_ancestor_pages(spark, sf_dir):
     """For every link, the list item it stands in."""
-    nodes = _page_nodes(spark, sf_dir)
-    w = Window.partitionBy("doc_id").orderBy("l").rangeBetween(Window.unboundedPreceding, -1)
+    # an ancestor has a copy in each fragment that it reaches
+    cut = fragments.fragments(_page_nodes(spark, sf_dir))
+    w = Window.partitionBy("doc_id", "frag").orderBy("l").rangeBetween(Window.unboundedPreceding, -1)
     last = F.last(F.when(F.col("label") == "li", F.struct("l", "r")), ignorenulls=True).over(w)
-    found = nodes.withColumn("li", last).where("label = 'a'")
+    found = cut.withColumn("li", last).where(F.col("label") == "a").where(fragments.at_home())
     return found.select("doc_id", "l", F.when(F.col("li.r") > F.col("r"), F.col("li.l")).alias("li_l"))
 
 
