@@ -9,6 +9,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType
@@ -28,27 +29,29 @@ class Shred:
         yield from number_events(tag_events(body))
 
 
-@F.udtf(returnType="doc_id bigint, match string")
+@F.arrow_udtf(returnType="doc_id bigint, match string")
 class PathMatch:
-    """Matches of one path over nodes that come by document in start order; all nodes are needed."""
+    """Matches of one path over nodes that come by document in start order, in Arrow batches; all nodes are needed."""
 
     def __init__(self):
-        self._run, self._ends, self._doc = None, [], None
+        self._run, self._ends = None, []
 
-    def eval(self, path: str, row) -> Iterator[tuple]:
+    def eval(self, path: pa.Array, nodes: pa.RecordBatch) -> Iterator[pa.Table]:
         if self._run is None:
-            tree = build_prefix_tree([parse_path(path)])
-            self._run, self._doc = automaton.Run(automaton.compile_automaton(tree), "matches"), row["doc_id"]
-        l = row["l"]  # noqa: E741
-        while self._ends and self._ends[-1] < l:
-            self._ends.pop()
-            self._run.close()
-        self._run.open(row["kind"], row["label"], l, row["r"])
-        self._ends.append(row["r"])
-        found = self._run.sink.rows
-        for _, match in found:
-            yield self._doc, "|".join(f"{a}:{b},{c}" for a, b, c in match)
+            tree = build_prefix_tree([parse_path(path[0].as_py())])
+            self._run = automaton.Run(automaton.compile_automaton(tree), "matches")
+        run, ends = self._run, self._ends
+        for l, r, label, kind in zip(*(nodes.column(c).to_pylist() for c in ("l", "r", "label", "kind")), strict=True):  # noqa: E741
+            while ends and ends[-1] < l:
+                ends.pop()
+                run.close()
+            run.open(kind, label, l, r)
+            ends.append(r)
+        found = run.sink.rows
+        matches = ["|".join(f"{a}:{b},{c}" for a, b, c in match) for _, match in found]
         found.clear()
+        doc = nodes.column("doc_id")[0].as_py() if nodes.num_rows else None
+        yield pa.table({"doc_id": pa.array([doc] * len(matches), pa.int64()), "match": pa.array(matches, pa.string())})
 
 
 def path_count(path: str, **reading):

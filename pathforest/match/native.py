@@ -89,15 +89,22 @@ def _positions(path: Column):
 
 
 def match_pathfold(nodes: DataFrame, queries: Iterable[PathQuery], paths: DataFrame | None = None) -> DataFrame:
-    """All answers without Python: a linear path's match lies on one root-to-leaf path."""
+    """All answers without Python: a linear path's match lies on one root-to-leaf path.
+
+    One pass over the paths, whatever the number of queries; a node folds the queries that end in its tag.
+    """
+    queries = list(queries)
     carried = paths if paths is not None else with_ancestors(nodes)
-    out = None
-    for q in queries:
-        end = q.steps[-1]
-        mine = carried.where((F.col("label") == end.label) & (F.col("kind") == end.kind))
-        rows = mine.select(F.lit(q.query_id).alias("query_id"), "doc_id", F.explode(fold_path(F.col("path"), q)).alias("nodes"))
-        out = rows if out is None else out.unionByName(rows)
-    return out
+    ends = lambda q: (F.col("label") == q.steps[-1].label) & (F.col("kind") == q.steps[-1].kind)
+    none = F.array().cast("array<struct<query_id:string,nodes:array<struct<l:bigint,r:bigint,d:int>>>>")
+    found = [F.when(ends(q), F.transform(fold_path(F.col("path"), q), _named(q.query_id))).otherwise(none) for q in queries]
+    mine = carried.where(_either([ends(q) for q in queries])) if queries else carried.limit(0)
+    rows = mine.select("doc_id", F.inline(F.flatten(F.array(*found)) if found else none))
+    return rows.select("query_id", "doc_id", "nodes")
+
+
+def _named(query_id: str):
+    return lambda match: F.struct(F.lit(query_id).alias("query_id"), match.alias("nodes"))
 
 
 def match_ancestor_join(nodes: DataFrame, query: PathQuery, paths: DataFrame | None = None) -> DataFrame:
