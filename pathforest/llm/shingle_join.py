@@ -40,7 +40,7 @@ from pathforest.llm.shingles import overlap, shingle_sets
 NEED, OF = 75, 100
 LOWER_HALF = np.uint64(1 << 63)
 #: Shingles of a hash range, documents and shingles of a chunk, documents and shingles of a block.
-RANGE_SHINGLES, CHUNK_DOCS, CHUNK_SHINGLES, BLOCK_DOCS, BLOCK_SHINGLES = 1 << 20, 2000, 1 << 20, 256, 1 << 20
+RANGE_SHINGLES, CHUNK_DOCS, CHUNK_SHINGLES, BLOCK_DOCS, BLOCK_SHINGLES = 1 << 18, 2000, 1 << 17, 256, 1 << 20
 #: A list of ids up to this length is broadcast; a longer one is joined by shuffle.
 BROADCAST_IDS = 2_000_000
 #: Groups of more rows are joined by broadcast; there are at most a HOT_ROWS-th as many as rows.
