@@ -186,10 +186,15 @@ def ancestor_join_pages(spark, sf_dir):
 _built: dict[tuple[str, str], str] = {}
 
 
+def _is_there(spark: SparkSession, path: str) -> bool:
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return target.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).exists(target)
+
+
 def stored_index(spark: SparkSession, sf_dir: str) -> TagIndex:
     """The pages' tag index, written once an application and table folder, over the tags that the page paths mention."""
     key = (spark.sparkContext.applicationId, sf_dir)
-    if key not in _built:
+    if key not in _built or not _is_there(spark, _built[key]):
         path = f"{shared_dir(spark)}/pages-index-{uuid.uuid4().hex}"
         build_tag_index(_page_nodes(spark, sf_dir), path, labels=build_prefix_tree(parse_paths(PAGE_PATHS)).labels())
         _built[key] = path
