@@ -109,7 +109,8 @@ def count_matches_pages(spark, sf_dir):
 
 
 def distinct_nodes_pages(spark, sf_dir):
-    return answers.distinct_nodes(_matches(spark, sf_dir, RECURSIVE_PATHS))
+    """A page of deep recursion has far more answers than nodes that end one, so only these leave the matcher."""
+    return answers.distinct_nodes(_matches(spark, sf_dir, RECURSIVE_PATHS, "last_nodes"))
 
 
 def distinct_nodes_pages_approx(spark, sf_dir):

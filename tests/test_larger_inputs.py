@@ -1,6 +1,10 @@
 """What failed on larger or odder tables than the smallest."""
 
-from pathforest import more_workloads
+import pytest
+
+from pathforest import api, more_workloads, operator_workloads
+from pathforest.index.positions import shred
+from pathforest.query.paths import parse_paths
 
 
 def page_rows(spark, path, *bodies):
@@ -12,3 +16,20 @@ def test_titles_decode_only_the_escapes(spark, tmp_path):
     titles = ["a &quot;b&quot; &amp", "x &amp;lt; y", " \n&lt;z&gt; ", "  ", "&amp;amp;&nbsp;"]
     found = more_workloads.pages_values(spark, page_rows(spark, tmp_path, *[f"<html><head><title>{t}</title></head><p>no &amp title</p></html>" for t in titles])).collect()
     assert sorted((r.doc_id, r.title) for r in found) == [(0, "a &quot;b&quot; &amp"), (1, "x &lt; y"), (2, "\n<z>"), (4, "&amp;&nbsp;")]
+
+
+@pytest.mark.parametrize("method", api.METHODS)
+def test_last_nodes_are_those_of_the_matches(spark, sf_dir, method):
+    paths = parse_paths({"a": "//p//p", "b": "//p/b", "c": "/html//p//b//b"})
+    docs = more_workloads._pages(spark, sf_dir)
+    wanted = {(r.query_id, r.doc_id, r.n) for r in api.match_documents(docs, paths, method, values="none").selectExpr("query_id", "doc_id", "element_at(nodes, -1) AS n").collect()}
+    found = [(r.query_id, r.doc_id, *r.nodes) for r in api.match_documents(docs, paths, method, "last_nodes", values="none").collect()]
+    assert len(found) == len(set(found)) and set(found) == wanted
+    cut = [(r.query_id, r.doc_id, *r.nodes) for r in api.match_index(shred(docs, values="none"), paths, method, "last_nodes", fragment=16).collect()]
+    assert len(cut) == len(found) and set(cut) == wanted
+
+
+def test_distinct_nodes_of_a_deep_page_need_not_its_answers(spark, tmp_path):
+    deep = page_rows(spark, tmp_path, "<p>" * 600)  # 5.3 thousand million answers of four nested paragraphs
+    exact = {r.query_id: r.n for r in operator_workloads.distinct_nodes_pages(spark, deep).collect()}
+    assert exact == {"P06": 599, "P07": 598, "P17": 597}
