@@ -114,7 +114,7 @@ def distinct_nodes_pages(spark, sf_dir):
 
 
 def distinct_nodes_pages_approx(spark, sf_dir):
-    return answers.distinct_nodes(_matches(spark, sf_dir, RECURSIVE_PATHS), approx=True)
+    return answers.distinct_nodes(_matches(spark, sf_dir, RECURSIVE_PATHS, "last_nodes"), approx=True)
 
 
 def rollup_orders(spark, sf_dir):

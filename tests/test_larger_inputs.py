@@ -33,3 +33,4 @@ def test_distinct_nodes_of_a_deep_page_need_not_its_answers(spark, tmp_path):
     deep = page_rows(spark, tmp_path, "<p>" * 600)  # 5.3 thousand million answers of four nested paragraphs
     exact = {r.query_id: r.n for r in operator_workloads.distinct_nodes_pages(spark, deep).collect()}
     assert exact == {"P06": 599, "P07": 598, "P17": 597}
+    assert all(abs(r.n - 598) < 60 for r in operator_workloads.distinct_nodes_pages_approx(spark, deep).collect())
