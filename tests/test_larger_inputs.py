@@ -2,9 +2,12 @@
 
 import pytest
 
-from pathforest import api, more_workloads, operator_workloads
+from pyspark.sql import functions as F
+
+from pathforest import api, experiments, more_workloads, operator_workloads
 from pathforest.index.positions import shred
 from pathforest.query.paths import parse_paths
+from pathforest.trees import families
 
 
 def page_rows(spark, path, *bodies):
@@ -34,3 +37,21 @@ def test_distinct_nodes_of_a_deep_page_need_not_its_answers(spark, tmp_path):
     exact = {r.query_id: r.n for r in operator_workloads.distinct_nodes_pages(spark, deep).collect()}
     assert exact == {"P06": 599, "P07": 598, "P17": 597}
     assert all(abs(r.n - 598) < 60 for r in operator_workloads.distinct_nodes_pages_approx(spark, deep).collect())
+
+
+@pytest.mark.parametrize("size", [16, 100])
+def test_a_sweep_in_fragments_has_the_answers_of_the_whole(spark, sf_dir, size):
+    document = next(iter(experiments.random_documents(spark, sf_dir)))
+    whole, cut = (experiments.sweep(spark, "random", [document], (1, 20, 200), size=k).collect() for k in (1 << 17, size))
+    facts = lambda rows: [(r.tags, r.queries, r.matches, r.elements) for r in rows]
+    assert len(whole) == 3 and whole[-1].matches > 0 and facts(whole) == facts(cut)
+
+
+def test_documents_of_experiments_do_not_depend_on_the_size_of_the_input(spark, sf_dir, monkeypatch):
+    monkeypatch.setattr(experiments, "DOCUMENT_TAGS", 5, raising=False)
+    found = dict(experiments.relational_documents(spark, sf_dir))
+    assert list(found) == ["customer", "nation", "region", "db", "nation with columns"]
+    columned = families.relational_tree(spark, sf_dir, columns=True)
+    top = columned.where("label = 'nation' AND kind = 'e'").orderBy(F.desc(F.col("r") - F.col("l")), "l").first()
+    wanted = columned.where(F.col("l").between(top.l, top.r) & (F.col("kind") == "e")).select(F.col("l") - top.l + 1, F.col("r") - top.l + 1, "label")
+    assert sorted(map(tuple, found["nation with columns"].collect())) == sorted(map(tuple, wanted.collect()))
