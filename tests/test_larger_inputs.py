@@ -55,3 +55,17 @@ def test_documents_of_experiments_do_not_depend_on_the_size_of_the_input(spark,
     top = columned.where("label = 'nation' AND kind = 'e'").orderBy(F.desc(F.col("r") - F.col("l")), "l").first()
     wanted = columned.where(F.col("l").between(top.l, top.r) & (F.col("kind") == "e")).select(F.col("l") - top.l + 1, F.col("r") - top.l + 1, "label")
     assert sorted(map(tuple, found["nation with columns"].collect())) == sorted(map(tuple, wanted.collect()))
+
+
+def test_the_author_graph_comes_in_chunks_and_whole(spark, sf_dir):
+    pairs = sorted(map(tuple, spark.read.parquet(f"{sf_dir}/lineitem.parquet").select("l_suppkey", "l_orderkey").distinct().collect()))
+    papers, authors = {}, {}
+    for a, p in pairs:
+        papers.setdefault(a, []).append(p)
+        authors.setdefault(p, []).append(a)
+    for chunk in (100, 10**6):
+        (by_author, by_paper), start = families.author_graph(spark, sf_dir, chunk)
+        assert start == min(papers, key=lambda a: (-len(papers[a]), a))
+        assert {a: by_author[a] for a in papers} == papers and {p: by_paper[p] for p in authors} == authors and by_author.get(-5) == ()
+        events = list(families.unfold_document((by_author, by_paper), start, 1000))
+        assert events == list(families.unfold_document((papers, authors), start, 1000)) and len(events) == 2000
