@@ -5,6 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Files that a task of a writer keeps open at once.
+WRITERS = 16
+
 
 def read_xml(spark: SparkSession, path: str, row_tag: str) -> DataFrame:
     """Regular XML records as typed rows by the built-in reader; for irregular trees read bodies instead."""
@@ -29,9 +32,20 @@ def read_bodies(spark: SparkSession, path: str, fmt: str = "text", body_col: str
 
 
 def write_matches(matches: DataFrame, path: str, fmt: str = "parquet", partition_by: str | None = "query_id", mode: str = "errorifexists") -> None:
-    """Answers by folders of ``partition_by``; rows are not gathered by query first, so a frequent query has many files."""
-    writer = matches.write.mode(mode).format(fmt)
-    (writer.partitionBy(partition_by) if partition_by else writer).save(path)
+    """Answers by folders of ``partition_by``; rows are not gathered by query first, so a frequent query has many files.
+
+    A task keeps up to ``WRITERS`` files open, so that its answers need not be sorted by folder, which would spill them all.
+    """
+    conf, name = matches.sparkSession.conf, "spark.sql.maxConcurrentOutputFileWriters"
+    before = conf.get(name)
+    conf.set(name, str(WRITERS))
+    try:
+        writer = matches.write.mode(mode).format(fmt)
+        if fmt == "parquet":  # matches that end in one node differ in few numbers, which plain pages show the compressor
+            writer = writer.option("compression", "zstd").option("parquet.enable.dictionary", "false")
+        (writer.partitionBy(partition_by) if partition_by else writer).save(path)
+    finally:
+        conf.set(name, before)
 
 
 def escape(text: Column) -> Column:

@@ -1,12 +1,17 @@
 """What failed on larger or odder tables than the smallest."""
 
+from math import comb
+
 import pytest
 
 from pyspark.sql import functions as F
 
 from pathforest import api, experiments, more_workloads, operator_workloads
+from pathforest.index.events import tag_events
 from pathforest.index.positions import shred
+from pathforest.match import automaton, focused, per_query, stacks
 from pathforest.query.paths import parse_paths
+from pathforest.query.prefix import build_prefix_tree
 from pathforest.trees import families
 
 
@@ -69,3 +74,26 @@ def test_the_author_graph_comes_in_chunks_and_whole(spark, sf_dir):
         assert {a: by_author[a] for a in papers} == papers and {p: by_paper[p] for p in authors} == authors and by_author.get(-5) == ()
         events = list(families.unfold_document((by_author, by_paper), start, 1000))
         assert events == list(families.unfold_document((papers, authors), start, 1000)) and len(events) == 2000
+
+
+@pytest.mark.parametrize("method", api.METHODS)
+def test_many_matches_leave_in_pieces(spark, method, monkeypatch):
+    paths = parse_paths({"a": "//p//p//p", "b": "//p/p//b", "c": "//p//p/p/b", "d": "/p//b", "e": "//b", "f": "//p//p/p/b"})
+    body = "<p><b></b><p>" * 6 + "<b>" + "</p>" * 3 + "<p><p><b>"
+    tree = build_prefix_tree(paths)
+    wanted = sorted(automaton.run_document(automaton.compile_automaton(tree), list(tag_events(body, values="none")), "matches").rows)
+    monkeypatch.setattr(stacks, "HELD", 3)
+    monkeypatch.setattr(stacks, "PIECE", 7)
+    machine = {"automaton": lambda e: automaton.run_document(automaton.compile_automaton(tree), e, "deferred"), "focused": lambda e: focused.run_document(tree, api.streams_of(e), "deferred")}
+    machine["per_query"] = lambda e: per_query.run_document(build_prefix_tree(paths, share=False), api.streams_of(e), "deferred")
+    sink = machine[method](list(tag_events(body, values="none")))
+    pieces = [(q, p) for x in sink.deferred for p in x.pieces() for q in x.names]
+    late = [(q, tuple(map(tuple, m))) for q, p in pieces for m in p.tolist()]
+    assert late and len(sink.rows) <= 3 and all(len(p) <= 7 for _, p in pieces) and sorted(sink.rows + late) == wanted
+
+
+def test_matches_of_a_deep_page_are_written_whole(spark, tmp_path):
+    deep = page_rows(spark, tmp_path, "<p>" * 70, "<b><b></b></b>")
+    found = {r.query_id: r.n for r in operator_workloads.written_matches_pages(spark, deep).collect()}
+    assert found == {"P06": comb(70, 2), "P07": comb(70, 3), "P17": comb(70, 4), "P09": 1}
+    assert spark.conf.get("spark.sql.maxConcurrentOutputFileWriters") == "0"
