@@ -3,12 +3,14 @@
 import os
 import random
 
+import numpy as np
 import pytest
 
 from pathforest import api, more_workloads
 from pathforest.index.events import tag_events
+from pathforest.index.positions import number_events
 from pathforest.index.rows import RowForm
-from pathforest.match import focused, per_query
+from pathforest.match import automaton, focused, per_query
 from pathforest.operators.prefix_sums import shared_dir
 from pathforest.query.paths import parse_paths
 from pathforest.query.prefix import build_prefix_tree
@@ -46,7 +48,7 @@ def as_dict(df):
     return {r.query_id: r.n for r in df.collect()}
 
 
-@pytest.mark.parametrize("method", METHODS := ["focused"])
+@pytest.mark.parametrize("method", METHODS := ["focused", "automaton"])
 @pytest.mark.parametrize("extra", [0, 100])
 def test_rows_count_like_nodes(spark, odd, method, extra):
     wanted = as_dict(api.match_index(families.relational_tree(spark, odd, columns=True), PATHS, method, "counts"))
@@ -57,7 +59,7 @@ def test_rows_count_like_nodes(spark, odd, method, extra):
     rows = families.relational_run(spark, odd, form)
     for size in (1, 7, api.ROWS):
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "3")
-        assert as_dict(api.match_rows(rows, form, PATHS, size)) == wanted
+        assert as_dict(api.match_rows(rows, form, PATHS, method, size)) == wanted
         spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
 
 
@@ -76,7 +78,7 @@ def test_customers_of_a_nation_without_region_are_in_none(spark, odd, tmp_path,
     rows = families.relational_run(spark, str(tmp_path), form)
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "2")
     for size in (1, 5, 1000):
-        found = as_dict(api.match_rows(rows, form, parse_paths(paths), size))
+        found = as_dict(api.match_rows(rows, form, parse_paths(paths), method, size))
         assert found == (wanted if regions else {k: n for k, n in wanted.items() if "region" not in k and "nation" not in k})
     spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
 
@@ -87,9 +89,11 @@ def test_rows_of_empty_tables_and_what_they_reject(spark, odd, tmp_path, method)
         spark.read.parquet(f"{odd}/{name}.parquet").limit(0).write.parquet(f"{tmp_path}/{name}.parquet")
     form = families.relational_form(spark, str(tmp_path))
     rows = families.relational_run(spark, str(tmp_path), form)
-    assert as_dict(api.match_rows(rows, form, parse_paths(["/db", "//region"]))) == {"/db": 1}
+    assert as_dict(api.match_rows(rows, form, parse_paths(["/db", "//region"]), method)) == {"/db": 1}
     with pytest.raises(ValueError, match="does not hold"):
-        api.match_rows(rows, form, PATHS)
+        api.match_rows(rows, form, PATHS, method)
+    with pytest.raises(ValueError, match="method"):
+        api.match_rows(rows, form, parse_paths(["/db"]), "per_query")
 
 
 def test_spelled_nodes_are_the_nodes_of_the_tree(spark, sf_dir):
@@ -113,16 +117,21 @@ def test_spelled_nodes_are_the_nodes_of_the_tree(spark, sf_dir):
 
 
 @pytest.mark.parametrize("seed", range(8))
-def test_counts_by_arrays_are_those_of_the_stacks(seed):
+def test_counts_by_arrays_and_by_settings_are_those_of_the_stacks(seed):
     rng = random.Random(seed)
     body = "".join(rng.choice(["<a>", "<b>", "<c>", "</a>", "</b>", "x", "</c>"]) for _ in range(400))
     step = lambda: rng.choice(["/", "//", "//"]) + rng.choice("abc")
     paths = parse_paths({f"q{i}": "".join(step() for _ in range(rng.randint(1, 5))) + rng.choice(["", '/"x"', '//"x"']) for i in range(60)})
     tree, events = build_prefix_tree(paths), list(tag_events(f"<c>{body}", fmt="xml"))
+    nodes = sorted(number_events(events))
     streams = api.as_arrays(api.streams_of(events))
     for low in (0, len(events) // 2):
         wanted = per_query.run_document(build_prefix_tree(paths, share=False), streams, "counts", low=low).counts
         assert focused.Focused(tree).counts(streams, low) == wanted
+        machine = automaton.Navigation(automaton.compile_automaton(tree))
+        for skip in (sum(n[0] < low for n in nodes),) * 2:
+            machine.read(np.array([n[2] for n in nodes]), np.array([machine.code_of.get((n[4], n[3]), 0) for n in nodes]), skip)
+        assert {q: n for q, n in machine.counts().items()} == {q: 2 * n for q, n in wanted.items()}
 
 
 def test_counts_beyond_64_bits_are_left_to_the_stacks():
@@ -131,7 +140,9 @@ def test_counts_beyond_64_bits_are_left_to_the_stacks():
     streams = api.as_arrays(api.streams_of(events))
     assert focused.Focused(tree).counts(streams) is None
     ((_, sink),) = focused.Focused(tree).answers(focused.Line([0], [0], [0]), streams, "counts")
-    assert sink.counts["q"] > 1 << 63
+    machine = automaton.Navigation(automaton.compile_automaton(tree))
+    machine.read(np.arange(1, 201), np.ones(200, int))
+    assert machine.counts() == sink.counts and sink.counts["q"] > 1 << 63
 
 
 def test_a_form_of_columns_and_cells_that_differ_is_an_error(spark):
@@ -141,7 +152,7 @@ def test_a_form_of_columns_and_cells_that_differ_is_an_error(spark):
         api.match_rows(rows, form, parse_paths(["/db"])).collect()
 
 
-@pytest.mark.parametrize("query", ["many_queries_rel"])
+@pytest.mark.parametrize("query", ["many_queries_rel", "rel_value_predicate_automaton"])
 def test_the_export_passes_little_disk(spark, query):
     folder = "/root/testdata/sf0.01"
     manager = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
